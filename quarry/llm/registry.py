@@ -3,9 +3,19 @@
 from __future__ import annotations
 
 from quarry.llm.op03_bpe import op3_bpe_codec
+from quarry.llm.op04_chat import op4_chat_format
+from quarry.llm.op05_pii import op5_pii_spans
+from quarry.llm.op06_counts import op6_token_counts
+from quarry.llm.op07_quality import op7_quality_scores
+from quarry.llm.op08_tokens import op8_token_store
 
 QUERIES = {
     "op3_bpe_codec": op3_bpe_codec,
+    "op4_chat_format": op4_chat_format,
+    "op5_pii_spans": op5_pii_spans,
+    "op6_token_counts": op6_token_counts,
+    "op7_quality_scores": op7_quality_scores,
+    "op8_token_store": op8_token_store,
 }
 
 ORACLES: dict[str, str] = {}
