@@ -68,6 +68,44 @@ def map_batches(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.Reco
     return df.mapInArrow(run, schema)
 
 
+def filter_rows(df: DataFrame, keep: Callable[[list[str]], object], text_col: str = "text") -> DataFrame:
+    """Rows of df, with all columns, for which keep(texts) is true; null texts are given as empty."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                texts = [text or "" for text in batch.column(batch.schema.get_field_index(text_col)).to_pylist()]
+                yield batch.filter(pa.array(list(map(bool, keep(texts)))))
+
+    return df.mapInArrow(run, df.schema)
+
+
+def change_text(df: DataFrame, change: Callable[[list[str]], list[str]], text_col: str = "text", length_col: str = "n_chars") -> DataFrame:
+    """Rows of df with changed texts; a column of lengths, if there is one, follows. Null texts stay null."""
+    kinds = dict(df.dtypes)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at = batch.schema.get_field_index(text_col)
+            texts = batch.column(at).to_pylist()
+            new = [None if old is None else text for old, text in zip(texts, change([text or "" for text in texts]), strict=True)]
+            batch = batch.set_column(at, batch.schema.field(at), pa.array(new, batch.schema.field(at).type))
+            if length_col in kinds:
+                at = batch.schema.get_field_index(length_col)
+                batch = batch.set_column(at, batch.schema.field(at), pa.array([None if text is None else len(text) for text in new], batch.schema.field(at).type))
+            yield batch
+
+    return df.mapInArrow(run, df.schema)
+
+
+def without(df: DataFrame, dropped: DataFrame, key: str = "doc_id", bound: int = 2_000_000) -> DataFrame:
+    """Rows of df whose key is not among the dropped ones (rows with a null key stay). The ids are broadcast only if there
+    are at most ``bound``; beyond that both sides are shuffled."""
+    dropped = staged(dropped.select(F.col(key).cast("bigint").alias("_gone")).where("_gone is not null").distinct(), "dropped")
+    few = dropped.count() <= bound
+    return df.join(F.broadcast(dropped) if few else dropped, F.col(key).cast("bigint") == F.col("_gone"), "left_anti")
+
+
 def as_array(values, kind: pa.DataType) -> pa.Array:
     if isinstance(values, pa.Array):
         return values if values.type == kind else values.cast(kind)

@@ -198,15 +198,31 @@ def _loss(logits: np.ndarray, y: np.ndarray, temperature: float) -> float:
     return float(np.mean(np.logaddexp(0, z) - y * z))
 
 
-def training_rows(vectors: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> tuple[np.ndarray, np.ndarray]:
-    """The bounded sample of labelled rows, in an order that does not depend on partitioning."""
+def training_rows(docs: DataFrame, labels: DataFrame, vectors: np.ndarray, max_rows: int = MAX_ROWS) -> tuple[np.ndarray, np.ndarray]:
+    """Vectors and labels of the bounded sample of labelled rows, in an order that does not depend on partitioning."""
     usable = labels.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("quality").alias("label")).where(F.col("label").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out())
     chosen = usable.groupBy("doc_id").agg(F.max("label").alias("label")).withColumn("place", F.xxhash64("doc_id")).orderBy("place", "doc_id").limit(max_rows)
-    rows = chosen.join(vectors.where(F.col("doc_id").isNotNull()), "doc_id").select("place", "doc_id", "label", "vec").toPandas()  # max_rows at most, for distinct ids
-    rows = rows.drop_duplicates("doc_id").sort_values(["place", "doc_id"])
-    if rows.empty:
+    chosen = {row["doc_id"]: (row["place"], row["label"]) for row in chosen.collect()}  # max_rows at most
+    if not chosen:
         return np.zeros((0, 2 * WIDTH + 1)), np.zeros(0)
-    return np.stack([np.frombuffer(v, np.float32) for v in rows["vec"]]), rows["label"].to_numpy(float)
+    wanted = docs.sparkSession.createDataFrame([(i,) for i in chosen], "doc_id bigint")
+    mine = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").join(F.broadcast(wanted), "doc_id", "left_semi")
+    found = {row["doc_id"]: row["vec"] for row in document_vectors(mine, vectors).toLocalIterator()}  # a row for each chosen id, repeated ids apart
+    order = sorted(found, key=lambda i: (chosen[i][0], i))
+    if not order:
+        return np.zeros((0, 2 * WIDTH + 1)), np.zeros(0)
+    return np.stack([np.frombuffer(found[i], np.float32) for i in order]), np.array([chosen[i][1] for i in order], float)
+
+
+def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> tuple[np.ndarray, Network | None]:
+    """Word vectors of the corpus, and the network (none if the sample lacks one of the two labels)."""
+    vectors = word_vectors(docs)
+    x, y = training_rows(docs, labels, vectors, max_rows)
+    return vectors, fit(x, y) if len(set(y)) > 1 else None
+
+
+def scores_of(texts: list[str], vectors: np.ndarray, net: Network | None) -> np.ndarray:
+    return net.scores(pooled(texts, vectors).astype(float)) if net else np.full(len(texts), 0.5)
 
 
 def held_out():
@@ -215,22 +231,33 @@ def held_out():
 
 def score_documents(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> DataFrame:
     """(doc_id, held_out, score, predicted) for every row of docs; repeated rows stay."""
-    vectors = common.staged(document_vectors(docs, word_vectors(docs)), "quality-vectors")
-    x, y = training_rows(vectors, labels, max_rows)
-    net = fit(x, y) if len(set(y)) > 1 else None
+    vectors, net = train(docs, labels, max_rows)
+    shared = docs.sparkSession.sparkContext.broadcast((vectors, net))  # BUCKETS x WIDTH floats, whatever the corpus
 
     def make():
         def step(batch: pa.RecordBatch) -> dict:
-            own = np.stack([np.frombuffer(v.as_buffer(), np.float32) for v in batch.column(1)]).astype(float)
-            p = net.scores(own) if net else np.full(len(own), 0.5)
+            p = scores_of(batch.column(1).to_pylist(), *shared.value)
             return {"doc_id": batch.column(0), "score": p, "predicted": (p >= THRESHOLD).astype(np.int32)}
 
         return step
 
-    scored = common.map_batches(vectors, "doc_id bigint,score double,predicted int", make)
+    scored = common.map_batches(docs.select(F.col("doc_id").cast("bigint"), common.text_column()), "doc_id bigint,score double,predicted int", make)
     return scored.select("doc_id", held_out().alias("held_out"), "score", "predicted")
 
 
+def keep_good(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> DataFrame:
+    """The rows of docs, with all their columns, whose text is predicted good. Without a network all stay."""
+    vectors, net = train(docs, labels, max_rows)
+    if net is None:
+        return docs
+    shared = docs.sparkSession.sparkContext.broadcast((vectors, net))  # BUCKETS x WIDTH floats, whatever the corpus
+
+    def keep(texts: list[str]) -> np.ndarray:
+        return scores_of(texts, *shared.value) >= THRESHOLD
+
+    return common.filter_rows(docs, keep)
+
+
 def op7_quality_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Quality scores of every whole text of documents."""
     return score_documents(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "labels"))

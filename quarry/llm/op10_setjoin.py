@@ -399,6 +399,19 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     return out.select("doc_id", F.col("n").cast("bigint").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"))
 
 
+def keep_one(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """The rows of docs, with all their columns, that stay when each component keeps the document with the least doc_id.
+    Rows of one doc_id are one document, of which one row stays; rows with a null doc_id stay."""
+    parts = common.staged(near_duplicates(docs, percent), "parts")
+    kept = common.without(docs, parts.where("component_id <> doc_id"))
+    twice = parts.where("doc_id is not null and component_id = doc_id").groupBy("doc_id").agg(F.count("*").alias("rows")).where("rows > 1").select("doc_id")
+    twice = common.staged(twice, "twice")
+    if twice.isEmpty():
+        return kept
+    again = kept.join(twice, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return common.without(kept, twice).unionByName(again)
+
+
 def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Components of documents by shingle similarity of 80 per cent."""
     return near_duplicates(common.table(spark, sf_dir, "documents"))
