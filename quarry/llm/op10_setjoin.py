@@ -16,9 +16,8 @@ The boundary is the size up to which subsets cost fewer rows than list entries,
 Lists are never expanded into all their pairs. First each list joins its members to its smallest one; the best such partner
 of each set is verified exactly, and components are formed. Then only pairs of *different* components count, in lists that
 hold several. Short lists give such pairs directly; two sets are verified if the prefix hashes they share, with those that
-long lists may hide, can make up the overlap. In long lists, the stars found so far stand for their members: distance is a
-metric, so two stars need a closer look only if their centres are within the threshold plus both radii; their members are
-then compared with the other centre, and those still near enough with each other.
+long lists may hide, can make up the overlap. Long lists (families of edited copies, popular passages) are compared in
+blocks of bounded size by matrix products, which put out no pairs but links between components.
 
 Links of different components that fail one of these bounds can't exist, so components are exact.
 
@@ -36,7 +35,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 import zstandard
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from quarry.llm import common
@@ -48,6 +47,7 @@ SHORT_LIST = 32
 MOST_LIGHT = 16
 HOT_BOUND = 1_000_000
 NEED_BOUND = 2_000_000
+BLOCK_SETS, BLOCK_HASHES = 512, 500_000
 _LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 _MIX = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63], np.uint64)
 _memo: dict[bytes, int] = {}
@@ -334,47 +334,86 @@ def star_links(docs: DataFrame, lists: DataFrame, p: int) -> DataFrame:
 def other_links(docs: DataFrame, lists: DataFrame, stars: DataFrame, p: int) -> DataFrame:
     """(a, b): all further links between different components of ``stars``; a superset of what joins them is not needed."""
     parts = least_members(stars)
-    hidden = lists.where("long").groupBy("id").agg(F.count("*").alias("hidden"))
-    about = parts.join(hidden, "id", "full_outer").select("id", F.coalesce("component", "id").alias("component"), F.coalesce("hidden", F.lit(0)).alias("hidden"))
-    known = lists.join(about, "id", "left").select("hash", "id", "n", "long", F.coalesce("component", "id").alias("component"), F.coalesce("hidden", F.lit(0)).alias("hidden"))
-    known = common.staged(known, "lists")
+    known = common.staged(lists.join(parts, "id", "left").select("hash", "id", "n", "long", F.coalesce("component", "id").alias("component")), "lists")
     several = known.groupBy("hash").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("hash")
     mixed = common.staged(known.join(several, "hash", "left_semi"), "mixed")
+    hidden = mixed.where("long").groupBy("id").agg(F.count("*").alias("hidden"))
 
-    short = mixed.where("not long")
+    short = mixed.where("not long").join(hidden, "id", "left").withColumn("hidden", F.coalesce("hidden", F.lit(0)))
     left = short.select("hash", *(F.col(c).alias(f"{c}_a") for c in ("id", "n", "component", "hidden")))
     right = short.select("hash", *(F.col(c).alias(f"{c}_b") for c in ("id", "n", "component", "hidden")))
     pairs = left.join(right, "hash").where((F.col("id_a") < F.col("id_b")) & (F.col("component_a") != F.col("component_b")) & within(F.col("n_a"), F.col("n_b"), p))
     pairs = pairs.groupBy("id_a", "id_b").agg(F.count("*").alias("shared"), *(F.first(c).alias(c) for c in ("n_a", "n_b", "hidden_a", "hidden_b")))
-    up = lambda x, whole: F.ceil(x / F.lit(float(whole)) - 1e-9)
-    least = up(p * (F.col("n_a") + F.col("n_b")), 100 + p) - F.greatest(up(p * F.col("n_a"), 100), up(p * F.col("n_b"), 100)) + 1
-    pairs = pairs.where(F.col("shared") + F.least("hidden_a", "hidden_b") >= least).select(F.col("id_a").alias("a"), F.col("id_b").alias("b"))
+    pairs = pairs.where(F.col("shared") + F.least("hidden_a", "hidden_b") >= least_shared(F.col("n_a"), F.col("n_b"), p)).select(F.col("id_a").alias("a"), F.col("id_b").alias("b"))
     found = similar(similarity(docs, pairs), p).select("a", "b")
 
     long = mixed.where("long")
     if long.isEmpty():
         return found
-    return found.unionByName(long_links(docs, long, stars, p))
-
-
-def long_links(docs: DataFrame, long: DataFrame, stars: DataFrame, p: int) -> DataFrame:
-    """Links between different components whose shared prefix hashes are all in long lists; see the module's text."""
-    centre = stars.groupBy(F.col("b").alias("id")).agg(F.min("a").alias("centre"))
-    member = common.staged(long.select("hash", "id", "n", "component").join(centre, "id", "left").withColumn("centre", F.coalesce("centre", "id")), "members")
-    seen = member.select("hash", "centre", "component").distinct()
-    left = seen.select("hash", F.col("centre").alias("a"), F.col("component").alias("component_a"))
-    right = seen.select("hash", F.col("centre").alias("b"), F.col("component").alias("component_b"))
-    close = left.join(right, "hash").where((F.col("a") < F.col("b")) & (F.col("component_a") != F.col("component_b"))).select("a", "b")
-    close = common.staged(similar(similarity(docs, close), 100 - 3 * (100 - p)).select("a", "b").distinct(), "close-centres")
-    inside = member.select("id", "n", "centre").distinct()
-    wide = 100 - 2 * (100 - p)
-    near = []
-    for mine, other in (("a", "b"), ("b", "a")):
-        pairs = close.join(inside.withColumnRenamed("centre", mine), mine)
-        met = similar(similarity(docs, pairs.select(F.col("id").alias("a"), F.col(other).alias("b"))), wide).select(F.col("a").alias("id"), F.col("b").alias(other)).distinct()
-        near.append(pairs.join(met, ["id", other]).select("a", "b", F.col("id").alias(f"id_{mine}"), F.col("n").alias(f"n_{mine}")))
-    pairs = near[0].join(near[1], ["a", "b"]).where(within(F.col("n_a"), F.col("n_b"), p)).select(F.col("id_a").alias("a"), F.col("id_b").alias("b"))
-    return similar(similarity(docs, pairs), p).select("a", "b")
+    return found.unionByName(long_links(docs, long, p))
+
+
+def least_shared(n, m, p: int):
+    """Prefix hashes that two similar sets of these sizes must share at least, as a column."""
+    up = lambda x, whole: F.ceil(x / F.lit(float(whole)) - 1e-9)
+    return up(p * (n + m), 100 + p) - F.greatest(up(p * n, 100), up(p * m, 100)) + 1
+
+
+def long_links(docs: DataFrame, long: DataFrame, p: int) -> DataFrame:
+    """Links between different components whose shared prefix hashes are all in long lists.
+
+    Such sets share several of them, at least as many as their sizes ask for, so each set need only stay in its first lists
+    (by hash) up to that many before the end. What is left of a list is cut into blocks of bounded size; each pair of blocks
+    is compared by a product of 0/1 matrices, and only links that join components not yet joined there come out.
+    """
+    spans = long.groupBy("hash").agg(F.min("n").alias("low"), F.max("n").alias("high"))
+    rows = long.join(spans, "hash")
+    n = F.col("n")
+    larger, smaller = F.least("high", F.floor(100 * n / F.lit(float(p)) + 1e-9)), F.greatest("low", F.ceil(p * n / F.lit(100.0) - 1e-9))
+    need = F.greatest(F.least(least_shared(n, larger, p), least_shared(n, smaller, p)) - 1, F.lit(1))  # 1 less, for rounding between the ends
+    mine = Window.partitionBy("id")
+    rows = rows.withColumn("need", F.min(need).over(mine)).withColumn("lists", F.count("*").over(mine)).withColumn("place", F.row_number().over(mine.orderBy("hash")))
+    rows = common.staged(rows.where("place <= lists - need + 1").select("hash", "id", "n", "component"), "long-lists")
+    sizes = rows.groupBy("hash").agg(F.greatest(F.ceil(F.count("*") / BLOCK_SETS), F.ceil(F.sum("n") / BLOCK_HASHES)).cast("int").alias("blocks"))
+    own = rows.join(sizes, "hash").join(whole_sets(docs, rows.select("id")), "id").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    dealt = own.select("id", "component", "own", "hash", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    dealt = dealt.select("id", "component", "own", "hash", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"))
+
+    def compare(group: pa.Table) -> pa.Table:
+        ids, parts = group["id"].to_numpy(), group["component"].to_numpy()
+        lists = group["own"].combine_chunks()
+        flat, ends = lists.flatten().to_numpy(), lists.offsets.to_numpy()
+        n = np.diff(ends)
+        row = np.repeat(np.arange(len(n)), n)
+        names, column, met = np.unique(flat[ends[0] : ends[-1]], return_inverse=True, return_counts=True)
+        column = np.where(met > 1, np.cumsum(met > 1) - 1, -1)[column]
+        row, column, wide = row[column >= 0], column[column >= 0], int((met > 1).sum())
+        both = np.zeros((len(n), len(n)), np.float32)
+        order = np.argsort(column, kind="stable")
+        row, column = row[order], column[order]
+        for at in range(0, wide, 2048):
+            x, y = np.searchsorted(column, (at, at + 2048))
+            marks = np.zeros((len(n), min(2048, wide - at)), np.float32)
+            marks[row[x:y], column[x:y] - at] = 1
+            both += marks @ marks.T
+        linked = 100 * both >= p * (n[:, None] + n[None, :] - both)
+        linked &= parts[:, None] != parts[None, :]
+        root = {}
+
+        def find(x):
+            while root.setdefault(x, x) != x:
+                root[x] = x = root[root[x]]
+            return x
+
+        out = []
+        for x, y in zip(*np.nonzero(np.triu(linked, 1)), strict=True):
+            u, v = find(parts[x]), find(parts[y])
+            if u != v:
+                root[u] = v
+                out.append((ids[x], ids[y]))
+        return pa.table({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([y for _, y in out], pa.int64())})
+
+    return dealt.groupBy("hash", "i", "j").applyInArrow(compare, "a bigint, b bigint").distinct()
 
 
 # --- the whole join ----------------------------------------------------------------------------------------------------
