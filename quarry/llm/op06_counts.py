@@ -5,11 +5,15 @@ and no piece, normalised character or special string reaches across it, so what
 encoded independently. As a check on that proof the two encodings of the overlap, with their offsets, must agree between
 the first and the last such run. If the overlap holds no white space, or they differ, it is doubled; at worst it reaches
 the start of the previous chunk.
+
+Texts up to a chunk are counted between the same proven boundaries: as the sum over their runs without ASCII white space,
+each of which the library counts once while a bounded memo holds it.
 """
 
 from __future__ import annotations
 
 import re
+from functools import lru_cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -20,6 +24,28 @@ from quarry.llm.vocab import load_tokenizer, public_path
 
 VOCABULARY = "word_bpe_49k.json"
 GAP = re.compile(r"[ \t\n\r]+")
+RUN = re.compile(r"[^ \t\n\r]+")
+
+
+class RunCounts(dict):
+    """Number of tokens of a run without white space, from the library; full, it starts afresh."""
+
+    def __init__(self, tokenizer, limit: int = 600_000):
+        super().__init__()
+        self.tokenizer, self.limit = tokenizer, limit
+
+    def __missing__(self, run: str) -> int:
+        n = len(self.tokenizer.encode(run, add_special_tokens=False).ids)
+        if len(self) >= self.limit:
+            self.clear()
+        if len(run) <= 64:
+            self[run] = n
+        return n
+
+
+@lru_cache(maxsize=2)
+def run_counts(path: str) -> RunCounts:
+    return RunCounts(load_tokenizer(path))
 
 
 class ChunkedCounter:
@@ -72,29 +98,14 @@ def count_tokens(docs: DataFrame, path: str, limit: int = 2048, chunk: int = 32_
 
     def make():
         tokenizer = load_tokenizer(path)
-        counter = ChunkedCounter(tokenizer, chunk, overlap)
-
-        def counts(texts: list[str]) -> list[int]:
-            out, group, held = [0] * len(texts), [], 0
-            for i, text in enumerate(texts):
-                if len(text) > chunk:
-                    out[i] = counter.count(text)
-                    continue
-                group.append(i)
-                held += len(text)
-                if held > 250_000 or i == len(texts) - 1:
-                    flush(texts, group, out)
-                    group, held = [], 0
-            flush(texts, group, out)
-            return out
-
-        def flush(texts: list[str], group: list[int], out: list[int]) -> None:
-            for i, code in zip(group, tokenizer.encode_batch_fast([texts[i] for i in group], add_special_tokens=False), strict=True):
-                out[i] = len(code)
+        counter, memo = ChunkedCounter(tokenizer, chunk, overlap), run_counts(path)
+
+        def count(text: str) -> int:
+            return counter.count(text) if len(text) > chunk else sum(map(memo.__getitem__, RUN.findall(text)))
 
         def step(batch: pa.RecordBatch) -> dict:
             texts = batch.column(1).to_pylist()
-            n = counts(texts)
+            n = list(map(count, texts))
             return {"doc_id": batch.column(0), "n_bytes": [len(t.encode("utf-8", "surrogatepass")) for t in texts], "n_tokens": n, "over_limit": [x > limit for x in n]}
 
         return step
