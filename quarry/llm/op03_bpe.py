@@ -93,6 +93,18 @@ class MergeTable:
                 return True
 
 
+class Moves(dict):
+    """(state << 8 | byte) to (next state, token that ends there); makes a move when it is first asked for."""
+
+    def __init__(self, make):
+        super().__init__()
+        self.make = make
+
+    def __missing__(self, key: int) -> tuple[int, int]:
+        move = self[key] = self.make(key >> 8, key & 255)
+        return move
+
+
 class Transducer:
     """Bytes in, token ids out; see the module's text. ``limit`` bounds the number of kept states."""
 
@@ -117,7 +129,7 @@ class Transducer:
         self._restart()
 
     def _restart(self) -> None:
-        self.moves: dict[int, tuple[int, int]] = {}
+        self.moves = Moves(self._step)
         self.ids: dict[tuple, int] = {((0, -1),): 0}
         self.states: list[tuple] = [((0, -1),)]
 
@@ -140,8 +152,7 @@ class Transducer:
         if after is None:
             after = self.ids[state] = len(self.states)
             self.states.append(state)
-        move = self.moves[number << 8 | byte] = (after, ending)
-        return move
+        return after, ending
 
     def _settled(self, number: int, at: int, last: list[int], done: int) -> int:
         """The furthest place that the paths of all open starts share; what is before it can be emitted."""
@@ -168,26 +179,32 @@ class Transducer:
             return (whole,)
         if len(self.states) > self.limit:
             self._restart()
-        number, moves, last, done, out = 0, self.moves, [-1], 0, []
+        number, moves, last = 0, self.moves, [-1]
         note, room = last.append, 8 * self.merges.width
+        if len(piece) < room:
+            for byte in piece:
+                number, token = moves[number << 8 | byte]
+                note(token)
+            return tuple(self._path(last, len(piece)))
+        return tuple(self._stream(piece, room))
+
+    def _stream(self, piece: bytes, room: int) -> list[int]:
+        """As encode, for a piece of any length: emits on the way what no later byte can change."""
+        number, last, done, out = 0, [-1], 0, []
         for at, byte in enumerate(piece, 1):
-            move = moves.get(number << 8 | byte) or self._step(number, byte)
-            number = move[0]
-            note(move[1])
-            if len(last) > room:  # a long piece: emit what no later byte can change
+            number, token = self.moves[number << 8 | byte]
+            last.append(token)
+            if len(last) > room:
                 upto = self._settled(number, at, last, done)
                 out += self._path(last, upto - done)
                 last, done = [-1, *last[upto - done + 1 :]], upto
-                note = last.append
                 if len(self.states) > self.limit:
                     keep = self.states[number]
                     self._restart()
                     number = self.ids.setdefault(keep, len(self.states))
                     if number == len(self.states):
                         self.states.append(keep)
-                    moves = self.moves
-        out += self._path(last, len(last) - 1)
-        return tuple(out)
+        return out + self._path(last, len(last) - 1)
 
 
 class StreamDecoder:
