@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import uuid
 import zlib
+from array import array
 from functools import lru_cache
 
 import numpy as np
@@ -39,42 +40,51 @@ LAYOUT = {
 }
 
 
+class PieceMemo(dict):
+    """Piece to its packed ids; the library's model is asked for a piece that is not held. Bounded: full, it starts afresh."""
+
+    def __init__(self, tokenizer, kind: str, limit: int):
+        super().__init__()
+        self.model, self.limit = tokenizer.model, limit
+        self.kind = {"<u2": "H", "<u4": "I"}[kind]  # workers are little-endian
+        self.alphabet = _byte_letters()
+
+    def __missing__(self, piece: str) -> bytes:
+        letters = piece.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.alphabet)
+        packed = array(self.kind, [token.id for token in self.model.tokenize(letters)]).tobytes()
+        if len(self) >= self.limit:
+            self.clear()
+        if len(piece) <= 64:
+            self[piece] = packed
+        return packed
+
+
+def _byte_letters() -> dict[int, str]:
+    """The printable letter by which byte-level vocabularies spell each byte: itself where printable, else from 256 on."""
+    itself = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    others = (b for b in range(256) if b not in itself)
+    return {b: chr(b) for b in itself} | {b: chr(256 + i) for i, b in enumerate(others)}
+
+
 class PieceEncoder:
-    """Whole texts by the tokenizers library, which is asked once for each distinct piece while a bounded memo holds it.
+    """Whole texts by the tokenizers library, whose model is asked once for each distinct piece while a bounded memo holds it.
 
-    The library's byte-level model never merges across the pieces of its public pattern, so a text's ids are its pieces'
-    ids in order. Texts that spell a special token are given to the library whole.
+    A byte-level model never merges across the pieces of its public pattern, so a text's ids are its pieces' ids in order.
+    Texts that spell a special token are given to the library whole. Ids are packed little-endian, in two bytes if they fit.
     """
 
     def __init__(self, path: str, pattern: str, memo: int = 500_000):
         self.tokenizer = load_tokenizer(path)
         self.split = splitter(pattern)
         self.special = [token.content for token in self.tokenizer.get_added_tokens_decoder().values()]
-        self.memo: dict[str, np.ndarray | list[int]] = {}
-        self.limit = memo
-
-    def encode(self, texts: list[str]) -> list[list[int]]:
-        out: list[list[int]] = []
-        memo = self.memo
-        for text in texts:
-            if any(s in text for s in self.special):
-                out.append(self.tokenizer.encode(text, add_special_tokens=False).ids)
-                continue
-            pieces = self.split(text)
-            missing = [p for p in dict.fromkeys(pieces) if p not in memo]
-            if missing:
-                if len(memo) > self.limit:
-                    memo.clear()
-                    missing = list(dict.fromkeys(pieces))
-                for a in range(0, len(missing), 4096):
-                    part = missing[a : a + 4096]
-                    for piece, code in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                        memo[piece] = code.ids
-            ids: list[int] = []
-            for piece in pieces:
-                ids += memo[piece]
-            out.append(ids)
-        return out
+        self.kind = "<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4"
+        self.width = int(self.kind[-1])
+        self.memo = PieceMemo(self.tokenizer, self.kind, memo)
+
+    def encode(self, text: str) -> bytes:
+        if any(s in text for s in self.special):
+            return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
+        return b"".join(map(self.memo.__getitem__, self.split(text)))
 
 
 @lru_cache(maxsize=2)
@@ -91,15 +101,13 @@ def write_store(docs: DataFrame, path: str, vocabulary: str, pattern: str, end_i
     def make():
         encoder = piece_encoder(vocabulary, pattern)
         part, place = TaskContext.get().partitionId(), [0]
+        end = np.array([end_id], encoder.kind).tobytes()
 
         def step(batch: pa.RecordBatch) -> dict:
-            ids = encoder.encode(batch.column(1).to_pylist())
-            n = np.fromiter((len(x) + 1 for x in ids), np.int64, len(ids))
+            packed = [encoder.encode(text) + end for text in batch.column(1).to_pylist()]
+            n = np.fromiter(map(len, packed), np.int64, len(packed)) // encoder.width
             ends = np.cumsum(n)
-            flat = np.empty(int(ends[-1]), np.int32)
-            for x, end in zip(ids, ends, strict=True):
-                flat[end - 1 - len(x) : end - 1] = x
-                flat[end - 1] = end_id
+            flat = np.frombuffer(b"".join(packed), encoder.kind).astype(np.int32)
             starts = place[0] + ends - n
             place[0] += int(ends[-1])
             offsets = np.concatenate([[0], ends]).astype(np.int32)

@@ -24,9 +24,17 @@ def splitter(pattern: str):
     exact = regex.compile(pattern.replace(r"[^\s", rf"[^{white}").replace(r"(?!\S)", rf"(?![^{white}])").replace(r"\s", f"[{white}]"))
     fast = re.compile(pattern.replace(r"[^\s\p{L}\p{N}]", r"(?:[^\w\s]|_)").replace(r"\p{L}", r"[^\W\d_]").replace(r"\p{N}", r"\d"))
     odd = _disputed()
+    narrow = re.compile("[" + "".join(re.escape(c) for c in sorted(odd) if c < "\u0100") + "]").search
+
+    def plain(text: str) -> bool:
+        try:
+            text.encode("latin-1")
+        except UnicodeEncodeError:
+            return odd.isdisjoint(set(text))
+        return narrow(text) is None
 
     def split(text: str) -> list[str]:
-        return fast.findall(text) if odd.isdisjoint(set(text)) else exact.findall(text)
+        return fast.findall(text) if plain(text) else exact.findall(text)
 
     return split
 
