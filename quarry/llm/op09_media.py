@@ -5,7 +5,8 @@ integral image of frames by classes, sixteen filters compare the sums of two par
 higher, middle and border, checkers), each at its own place and width; a comparison is quantised to two bits of a Gray code by
 fixed cuts. So each window gives one packed 32-bit integer.
 
-Two recordings are aligned by the integers they share: the differences of their places are counted in an offset histogram for
+Two recordings are aligned by the integers they share, taken in twos half a window apart so that chance seldom meets:
+the differences of their places are counted in an offset histogram for
 each pair, the fullest offset is taken, and the share of differing bits over the overlap there decides. Windows of silence
 are no seeds, and within a recording a run of one repeated integer seeds only by its first window; both count as bits.
 
@@ -33,7 +34,7 @@ SPAN = 12
 CUTS = (-0.12, 0.0, 0.12)
 GRAY = np.array([0, 1, 3, 2], np.uint32)
 LEAST_VOTES = 2
-MOST_ERRORS = 0.25
+MOST_ERRORS = 0.2
 
 
 @lru_cache(maxsize=1)
@@ -112,7 +113,9 @@ def fingerprints(media: DataFrame, rate: int = RATE) -> DataFrame:
 def alignments(prints: DataFrame, queries: DataFrame, least_votes: int = LEAST_VOTES, most_errors: float = MOST_ERRORS) -> DataFrame:
     """(query_id, media_id, shift, votes, bit_error): each query's recordings, itself included, whose best offset has enough
     votes and few enough differing bits over the overlap. Ties between offsets go to the smaller one."""
-    seeds = lambda d, name: d.select(F.col("media_id").alias(name), F.posexplode(F.arrays_zip("packed", "seed")).alias("place", "x")).where("x.seed").select(name, F.col("x.packed").alias("code"), "place")
+    later = F.slice("packed", SPAN // 2 + 1, F.size("packed"))
+    twos = F.zip_with("packed", later, lambda a, b: F.shiftleft(a, 32).bitwiseOR(b))  # null where there is no later one
+    seeds = lambda d, name: d.select(F.col("media_id").alias(name), F.posexplode(F.arrays_zip(twos.alias("code"), F.col("seed"))).alias("place", "x")).where("x.seed and x.code is not null").select(name, F.col("x.code").alias("code"), "place")
     left = seeds(queries, "query_id").withColumnRenamed("place", "there")
     met = left.join(seeds(prints, "media_id"), "code").groupBy("query_id", "media_id", (F.col("place") - F.col("there")).alias("shift")).agg(F.count("*").alias("votes"))
     best = met.groupBy("query_id", "media_id").agg(F.max(F.struct("votes", (-F.col("shift")).alias("back"))).alias("best")).where(F.col("best.votes") >= least_votes)
