@@ -20,6 +20,18 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir.rstrip('/')}/{name}.parquet")
 
 
+_held: dict = {}
+
+
+def only_cache(key, make: Callable[[], object]):
+    """The process's one large cache: made when first asked for by key, kept between tasks, and let go when another operator
+    asks for its own, so that a worker that serves many operators holds one memo at a time."""
+    if key not in _held:
+        _held.clear()
+        _held[key] = make()
+    return _held[key]
+
+
 def small_batches(spark: SparkSession) -> None:
     """Keep Arrow batches short: a batch of whole texts must fit a worker's memory."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(ARROW_ROWS))

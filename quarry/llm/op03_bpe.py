@@ -19,7 +19,6 @@ from __future__ import annotations
 
 import codecs
 import hashlib
-from functools import lru_cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -245,7 +244,7 @@ class StreamDecoder:
 class Codec:
     """Encoder and decoder of one vocabulary, with a memo of pieces of bounded size."""
 
-    def __init__(self, path: str, pattern: str, memo: int = 500_000):
+    def __init__(self, path: str, pattern: str, memo: int = 400_000):
         ranks = read_ranks(path)
         self.transducer = Transducer(ranks)
         self.tokens = {rank: token for token, rank in ranks.items()}
@@ -271,10 +270,9 @@ class Codec:
         return self.decoder.feed(ids) + self.decoder.close()
 
 
-@lru_cache(maxsize=2)
 def codec(path: str, pattern: str) -> Codec:
     """One codec per worker process, kept between tasks."""
-    return Codec(path, pattern)
+    return common.only_cache(("codec", path, pattern), lambda: Codec(path, pattern))
 
 
 def encode_documents(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -13,7 +13,6 @@ each of which the library counts once while a bounded memo holds it.
 from __future__ import annotations
 
 import re
-from functools import lru_cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -43,9 +42,8 @@ class RunCounts(dict):
         return n
 
 
-@lru_cache(maxsize=2)
 def run_counts(path: str) -> RunCounts:
-    return RunCounts(load_tokenizer(path))
+    return common.only_cache(("run counts", path), lambda: RunCounts(load_tokenizer(path)))
 
 
 class ChunkedCounter:

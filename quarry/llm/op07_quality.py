@@ -33,13 +33,12 @@ REACH = 2
 MAX_ROWS = 20_000
 THRESHOLD = 0.7
 _UNITS = re.compile(r"\w+|[^\w\s]+")
-_memo: dict[str, int] = {}
 
 
 def buckets_of(text: str) -> np.ndarray:
     """Bucket numbers of a text's words and punctuation runs, in order."""
-    memo, out = _memo, []
-    if len(memo) > 400_000:
+    memo, out = common.only_cache("word buckets", dict), []
+    if len(memo) > 250_000:
         memo.clear()
     for unit in _UNITS.findall(text):
         bucket = memo.get(unit)

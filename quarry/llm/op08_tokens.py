@@ -12,7 +12,6 @@ from __future__ import annotations
 import uuid
 import zlib
 from array import array
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -87,9 +86,8 @@ class PieceEncoder:
         return b"".join(map(self.memo.__getitem__, self.split(text)))
 
 
-@lru_cache(maxsize=2)
 def piece_encoder(path: str, pattern: str) -> PieceEncoder:
-    return PieceEncoder(path, pattern)
+    return common.only_cache(("pieces", path, pattern), lambda: PieceEncoder(path, pattern))
 
 
 def write_store(docs: DataFrame, path: str, vocabulary: str, pattern: str, end_id: int = END_ID) -> None:
@@ -140,9 +138,9 @@ def list_checksums(rows: DataFrame) -> DataFrame:
     def make():
         def step(batch: pa.RecordBatch) -> dict:
             lists = batch.column(3)
-            flat = lists.flatten().to_numpy(zero_copy_only=False).astype("<u4")
-            ends = np.cumsum([0, *(n or 0 for n in pa.compute.list_value_length(lists).to_pylist())])
-            return {"doc_id": batch.column(0), "start": batch.column(1), "n_tokens": batch.column(2), "ids_crc32": [zlib.crc32(flat[a:b].tobytes()) for a, b in zip(ends[:-1], ends[1:], strict=True)]}
+            flat = lists.flatten().to_numpy(zero_copy_only=False).view("<u4")
+            ends = (lists.offsets.to_numpy() - lists.offsets[0].as_py()).tolist()
+            return {"doc_id": batch.column(0), "start": batch.column(1), "n_tokens": batch.column(2), "ids_crc32": [zlib.crc32(flat[a:b]) for a, b in zip(ends[:-1], ends[1:], strict=True)]}
 
         return step
 

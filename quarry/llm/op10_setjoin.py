@@ -50,7 +50,6 @@ NEED_BOUND = 2_000_000
 BLOCK_SETS, BLOCK_HASHES = 512, 500_000
 _LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 _MIX = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63], np.uint64)
-_memo: dict[bytes, int] = {}
 
 
 def shingle_hashes(text: str, k: int = WORDS) -> np.ndarray:
@@ -60,8 +59,8 @@ def shingle_hashes(text: str, k: int = WORDS) -> np.ndarray:
         return np.zeros(0, np.uint64)
     if len(words) < k:
         return np.array([xxhash.xxh64_intdigest(b" ".join(words), 1)], np.uint64)
-    memo = _memo
-    if len(memo) > 400_000:
+    memo = common.only_cache("word hashes", dict)
+    if len(memo) > 250_000:
         memo.clear()
     codes = np.empty(len(words), np.uint64)
     for i, word in enumerate(words):
@@ -121,7 +120,7 @@ def frequent_hashes(docs: DataFrame, least: int = SHORT_LIST, bound: int = HOT_B
                 if len(own):
                     parts.append(own)
                     held += len(own)
-                if held > 4_000_000:
+                if held > 2_000_000:
                     yield emit(parts)
                     parts, held = [], 0
         if parts:
