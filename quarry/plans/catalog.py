@@ -42,6 +42,11 @@ def spelled(column: str = "words", by: str = " ") -> F.Column:
     return F.concat_ws(by, column).alias("words")
 
 
+def r4(x) -> F.Column:
+    """Four decimals; the small shift keeps exact halves from falling differently in the two engines."""
+    return F.round((F.col(x) if isinstance(x, str) else x) + 1e-9, 4)
+
+
 # --- texts -------------------------------------------------------------------------------------------------------------
 
 
@@ -215,14 +220,14 @@ def _exact_sql(measure_name: str, direction: str, rated: int | None, support: in
     return f"""WITH {base}, kept AS (SELECT post.* FROM post JOIN vocab USING (word) WHERE word NOT IN (SELECT word FROM q)),
 sets AS (SELECT q.word AS q, a.word AS u, b.word AS v, {counts} FROM q JOIN post h ON h.word = q.word JOIN kept a ON a.unit_id = h.unit_id JOIN kept b ON b.unit_id = h.unit_id AND a.word < b.word GROUP BY ALL),
 scored AS (SELECT concat_ws(' ', q, u, v) AS words, round({score.replace('cnt', 'x.cnt', 1) if measure_name == 'surprise' else score.replace('cnt', 'x.cnt')}, 6) AS score, x.cnt AS docs, q, u, v FROM sets x JOIN uni oq ON oq.word = q JOIN uni ou ON ou.word = u JOIN uni ov ON ov.word = v, (SELECT CAST(n AS DOUBLE) AS n FROM total) WHERE x.cnt >= {support})
-SELECT CAST(row_number() OVER (ORDER BY score {order}, docs DESC, q, u, v) AS INTEGER) AS rank, words, round(score, 4) AS score, CAST(docs AS BIGINT) AS docs FROM scored ORDER BY score {order}, docs DESC, q, u, v LIMIT 10"""
+SELECT CAST(row_number() OVER (ORDER BY score {order}, docs DESC, q, u, v) AS INTEGER) AS rank, words, round(score + 1e-9, 4) AS score, CAST(docs AS BIGINT) AS docs FROM scored ORDER BY score {order}, docs DESC, q, u, v LIMIT 10"""
 
 
 def _exact(measure_name: str, direction: str, rated: int | None, support: int) -> Query:
     def run(spark, sf_dir):
         s = Setup(spark, sf_dir, rated)
         rows = exact.rank_exact(s.coll, s.vocab, s.query(), measure_name, 10, direction, 3, support)
-        return rows.select("rank", spelled(), F.round("score", 4).alias("score"), F.col("est").cast("bigint").alias("docs"))
+        return rows.select("rank", spelled(), r4(F.round("score", 6)).alias("score"), F.col("est").cast("bigint").alias("docs"))
 
     return run
 
@@ -237,7 +242,7 @@ def _basket_sql(measure_name: str, direction: str) -> str:
     score = {"surprise": "s.cnt * CAST(n AS DOUBLE) / a.cnt / b.cnt", "avg": mean, "var": f"{square} - {mean} * {mean}"}[measure_name]
     order = "DESC" if direction == "max" else "ASC"
     return f"""WITH {sql_index(baskets=True, ratio=None, least=0)}, scored AS (SELECT concat_ws(' ', s.q, s.v) AS words, s.v, round({score}, 6) AS score, s.cnt AS docs FROM side s JOIN one a ON a.word = s.q JOIN one b ON b.word = s.v, total WHERE s.cnt >= 5)
-SELECT CAST(row_number() OVER (ORDER BY score {order}, docs DESC, v) AS INTEGER) AS rank, words, round(score, 4) AS score, docs FROM scored ORDER BY score {order}, docs DESC, v LIMIT 10"""
+SELECT CAST(row_number() OVER (ORDER BY score {order}, docs DESC, v) AS INTEGER) AS rank, words, round(score + 1e-9, 4) AS score, docs FROM scored ORDER BY score {order}, docs DESC, v LIMIT 10"""
 
 
 def _basket(measure_name: str, direction: str) -> Query:
@@ -245,7 +250,7 @@ def _basket(measure_name: str, direction: str) -> Query:
         s = Setup(spark, sf_dir, baskets=True)
         q = s.query()
         rows = expand(s.index(q, None, 0), q, measure_name, 10, direction, 2, min_support=5.0)
-        return rows.select("rank", spelled(), F.round("score", 4).alias("score"), F.col("est").cast("bigint").alias("docs"))
+        return rows.select("rank", spelled(), r4(F.round("score", 6)).alias("score"), F.col("est").cast("bigint").alias("docs"))
 
     return run
 
@@ -264,22 +269,22 @@ def materialise_all_sizes(spark, sf_dir):
 # --- estimates ---------------------------------------------------------------------------------------------------------
 
 
-@query(f"WITH RECURSIVE {sql_three()}, {sql_bisect('cand', 'q, u, v')} SELECT concat_ws(' ', q, u, v) AS words, round(t, 4) AS est FROM est")
+@query(f"WITH RECURSIVE {sql_three()}, {sql_bisect('cand', 'q, u, v')} SELECT concat_ws(' ', q, u, v) AS words, round(t + 1e-9, 4) AS est FROM est")
 def maxent_r3_counts(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
     ix = s.index(q)
-    return estimate(candidates(ix, q, 3), ix.totals, 3).select(spelled(), F.round(F.col("est")[0], 4).alias("est"))
+    return estimate(candidates(ix, q, 3), ix.totals, 3).select(spelled(), r4(F.col("est")[0]).alias("est"))
 
 
-@query(f"WITH RECURSIVE {sql_three()}, few AS (SELECT * FROM cand ORDER BY u, v LIMIT 2000), {sql_bisect('few', 'q, u, v')} SELECT concat_ws(' ', q, u, v) AS words, round(t, 4) AS est FROM est")
+@query(f"WITH RECURSIVE {sql_three()}, few AS (SELECT * FROM cand ORDER BY u, v LIMIT 2000), {sql_bisect('few', 'q, u, v')} SELECT concat_ws(' ', q, u, v) AS words, round(t + 1e-9, 4) AS est FROM est")
 def maxent_r3_column(spark, sf_dir):
     """The estimate as one column expression, without workers."""
     s = Setup(spark, sf_dir)
     q = s.query()
     ix = s.index(q)
     few = candidates(ix, q, 3).orderBy("words").limit(2000)
-    return few.select(spelled(), F.round(bisect_column(float(ix.totals[0]), F.col("c1"), F.col("c2")), 4).alias("est"))
+    return few.select(spelled(), r4(bisect_column(float(ix.totals[0]), F.col("c1"), F.col("c2"))).alias("est"))
 
 
 def _ipf_sql(r: int, source: str, names: list[str], sweeps: int) -> str:
@@ -294,7 +299,7 @@ def _ipf_sql(r: int, source: str, names: list[str], sweeps: int) -> str:
     keep = ", ".join(["words", *names])
     return f"""fit AS (SELECT {keep}, {', '.join(f'{names[0]} / {float(system.n)} AS {c}' for c in cell)}, 0 AS k FROM {source}
   UNION ALL SELECT {keep}, {moved}, k + 1 FROM (SELECT *, CASE WHEN cur > 0 THEN want / cur ELSE 1 END AS f FROM (SELECT *, {current} AS cur, {want} AS want FROM fit WHERE k < {system.m * sweeps})))
-SELECT words, round(p{system.n - 1}, 4) AS est FROM fit WHERE k = {system.m * sweeps}"""
+SELECT words, round(p{system.n - 1} + 1e-9, 4) AS est FROM fit WHERE k = {system.m * sweeps}"""
 
 
 @query(f"WITH RECURSIVE {sql_three()}, few AS (SELECT concat_ws(' ', q, u, v) AS words, n, a, b, c, ab, ac, bc FROM cand ORDER BY u, v LIMIT 200), {_ipf_sql(3, 'few', ['n', 'a', 'b', 'c', 'ab', 'ac', 'bc'], 60)}")
@@ -303,12 +308,14 @@ def ipf_r3(spark, sf_dir):
     q = s.query()
     ix = s.index(q)
     few = candidates(ix, q, 3).orderBy("words").limit(200)
-    return estimate_fixed(few, ix.totals, 3, 60).select(spelled(), F.round("est", 4).alias("est"))
+    return estimate_fixed(few, ix.totals, 3, 60).select(spelled(), r4("est").alias("est"))
 
 
-_four = """few AS (SELECT concat_ws(' ', x.word, y.word, u.v, v.v) AS words, CAST(n AS DOUBLE) AS n, ox.cnt AS a, oy.cnt AS b, ou.cnt AS c, ov.cnt AS d, coalesce(xy.cnt, 0) AS ab, u.cnt AS ac, v.cnt AS ad, yu.cnt AS bc, yv.cnt AS bd, l.cnt AS cd
- FROM (SELECT word FROM q WHERE place = 1) x, (SELECT word FROM q WHERE place = 2) y, total, side u, side v, pair l, side yu, side yv, one ox, one oy, one ou, one ov LEFT JOIN link xy ON xy.w = (SELECT word FROM q WHERE place = 1) AND xy.v = (SELECT word FROM q WHERE place = 2)
- WHERE u.q = x.word AND v.q = x.word AND u.v < v.v AND l.wi = u.v AND l.wj = v.v AND yu.q = y.word AND yu.v = u.v AND yv.q = y.word AND yv.v = v.v AND ox.word = x.word AND oy.word = y.word AND ou.word = u.v AND ov.word = v.v ORDER BY u.v, v.v LIMIT 200)"""
+_four = """x AS (SELECT word FROM q WHERE place = 1), y AS (SELECT word FROM q WHERE place = 2),
+m AS (SELECT s.v, s.cnt AS cx, t.cnt AS cy, o.cnt AS own FROM side s JOIN side t ON s.v = t.v JOIN one o ON o.word = s.v WHERE s.q = (SELECT word FROM x) AND t.q = (SELECT word FROM y)),
+few AS (SELECT concat_ws(' ', (SELECT word FROM x), (SELECT word FROM y), u.v, v.v) AS words, CAST(n AS DOUBLE) AS n, (SELECT cnt FROM one JOIN x USING (word)) AS a, (SELECT cnt FROM one JOIN y USING (word)) AS b, u.own AS c, v.own AS d,
+ coalesce((SELECT cnt FROM link WHERE w = (SELECT word FROM x) AND v = (SELECT word FROM y)), 0) AS ab, u.cx AS ac, v.cx AS ad, u.cy AS bc, v.cy AS bd, l.cnt AS cd
+ FROM m u JOIN pair l ON l.wi = u.v JOIN m v ON l.wj = v.v CROSS JOIN total ORDER BY u.v, v.v LIMIT 200)"""
 
 
 @query(f"WITH RECURSIVE {sql_index(words=2)}, {_four}, {_ipf_sql(4, 'few', ['n', 'a', 'b', 'c', 'd', 'ab', 'ac', 'ad', 'bc', 'bd', 'cd'], 40)}")
@@ -317,7 +324,7 @@ def maxent_r4_counts(spark, sf_dir):
     q = s.query(2)
     ix = s.index(q)
     few = candidates(ix, q, 4).orderBy("words").limit(200)
-    return estimate_fixed(few, ix.totals, 4, 40).select(spelled(), F.round("est", 4).alias("est"))
+    return estimate_fixed(few, ix.totals, 4, 40).select(spelled(), r4("est").alias("est"))
 
 
 @query(f"WITH RECURSIVE {sql_three()} SELECT concat_ws(' ', q, u, v) AS words, greatest(0, ab + ac - a, ab + bc - b, ac + bc - c)::DOUBLE AS lo, greatest(least(ab, ac, bc, n - a - b - c + ab + ac + bc), greatest(0, ab + ac - a, ab + bc - b, ac + bc - c))::DOUBLE AS hi FROM cand")
@@ -340,14 +347,14 @@ def independence_estimate(spark, sf_dir):
 @query(f"""WITH RECURSIVE {sql_three()}, {sql_bisect('cand', 'q, u, v')},
 true_sets AS (SELECT u, v, count(*) AS cnt FROM (SELECT a.word AS u, b.word AS v FROM q JOIN post h ON h.word = q.word JOIN near_post a ON a.unit_id = h.unit_id JOIN near_post b ON b.unit_id = h.unit_id AND a.word < b.word WHERE a.word <> q.word AND b.word <> q.word) GROUP BY ALL),
 joined AS (SELECT e.t, coalesce(x.cnt, 0) AS cnt FROM est e LEFT JOIN true_sets x ON x.u = e.u AND x.v = e.v)
-SELECT count(*) AS candidates, round(avg(abs(t - cnt)), 4) AS mean_abs_error, round(avg(abs(t - cnt) / cnt) FILTER (cnt > 0), 4) AS mean_rel_error, round(corr(t, cnt), 4) AS correlation FROM joined""")
+SELECT count(*) AS candidates, round(avg(abs(t - cnt)) + 1e-9, 4) AS mean_abs_error, round((avg(abs(t - cnt) / cnt) FILTER (cnt > 0)) + 1e-9, 4) AS mean_rel_error, round(corr(t, cnt) + 1e-9, 4) AS correlation FROM joined""")
 def estimate_error(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
     ix = s.index(q)
     est = estimate(candidates(ix, q, 3), ix.totals, 3)
     truth = exact.expansion_counts(s.coll, s.vocab, q, 3)
-    return measure.estimate_error(est, truth).select("candidates", *(F.round(c, 4).alias(c) for c in ("mean_abs_error", "mean_rel_error", "correlation")))
+    return measure.estimate_error(est, truth).select("candidates", *(r4(c).alias(c) for c in ("mean_abs_error", "mean_rel_error", "correlation")))
 
 
 # --- rankings ----------------------------------------------------------------------------------------------------------
@@ -358,14 +365,14 @@ def _ranked(measure_name: str, direction: str, r: int, rated: int | None, ranker
         s = Setup(spark, sf_dir, rated)
         q = s.query()
         rows = expand(s.index(q), q, measure_name, 10, direction, r, ranker, min_support=support)
-        return rows.select("rank", spelled(), F.round("score", 4).alias("score"), F.round("est", 4).alias("est"))
+        return rows.select("rank", spelled(), r4(F.round("score", 6)).alias("score"), r4("est").alias("est"))
 
     return run
 
 
 def _ranked_sql(measure_name: str, direction: str, r: int, rated: int | None, support: float) -> str:
     order = "DESC" if direction == "max" else "ASC"
-    tail = f"SELECT CAST(row_number() OVER (ORDER BY score {order}, e DESC, u, v) AS INTEGER) AS rank, words, round(score, 4) AS score, round(est, 4) AS est FROM (SELECT *, round(est, 6) AS e FROM scored) ORDER BY score {order}, e DESC, u, v LIMIT 10"
+    tail = f"SELECT CAST(row_number() OVER (ORDER BY score {order}, e DESC, u, v) AS INTEGER) AS rank, words, round(score + 1e-9, 4) AS score, round(est + 1e-9, 4) AS est FROM (SELECT *, round(est, 6) AS e FROM scored) ORDER BY score {order}, e DESC, u, v LIMIT 10"
     if r == 2:
         return f"WITH {sql_index()}, scored AS (SELECT concat_ws(' ', s.q, s.v) AS words, s.v AS u, '' AS v, round(s.cnt * CAST(n AS DOUBLE) / a.cnt / b.cnt, 6) AS score, CAST(s.cnt AS DOUBLE) AS est FROM side s JOIN one a ON a.word = s.q JOIN one b ON b.word = s.v, total) {tail}"
     if measure_name == "surprise":
@@ -385,7 +392,7 @@ def bounded_surprise_r4(spark, sf_dir):
     s = Setup(spark, sf_dir, band=(0.1, 0.3))
     q = s.query(2)
     rows = expand(s.index(q), q, "surprise", 10, r=4, ranker="bounded")
-    return rows.select("rank", spelled(), F.round("score", 4).alias("score"), F.round("est", 4).alias("est"))
+    return rows.select("rank", spelled(), r4(F.round("score", 6)).alias("score"), r4("est").alias("est"))
 
 
 @query("SELECT * FROM (VALUES ('avg', 'max', 0), ('avg', 'min', 0), ('surprise', 'max', 0), ('var', 'min', 0)) t(measure, direction, differing)")
@@ -402,24 +409,24 @@ def ranker_agreement(spark, sf_dir):
     return out
 
 
-@query(f"WITH RECURSIVE {sql_three()} SELECT CAST(row_number() OVER (ORDER BY e DESC, u, v) AS INTEGER) AS rank, concat_ws(' ', q, u, v) AS words, round(x, 4) AS est FROM (SELECT *, n * a / n * b / n * c / n AS x, round(n * a / n * b / n * c / n, 6) AS e FROM cand) ORDER BY e DESC, u, v LIMIT 10")
+@query(f"WITH RECURSIVE {sql_three()} SELECT CAST(row_number() OVER (ORDER BY e DESC, u, v) AS INTEGER) AS rank, concat_ws(' ', q, u, v) AS words, round(x + 1e-9, 4) AS est FROM (SELECT *, n * a / n * b / n * c / n AS x, round(n * a / n * b / n * c / n, 6) AS e FROM cand) ORDER BY e DESC, u, v LIMIT 10")
 def rank_independent(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
     ix = s.index(q)
     rows = baselines.rank_independent(candidates(ix, q, 3), ix.totals, q)
-    return rows.select("rank", spelled(), F.round("est", 4).alias("est"))
+    return rows.select("rank", spelled(), r4("est").alias("est"))
 
 
 @query(f"""WITH RECURSIVE {sql_three()}, b AS (SELECT *, greatest(0, ab + ac - a, ab + bc - b, ac + bc - c) AS lo, greatest(least(ab, ac, bc, n - a - b - c + ab + ac + bc), greatest(0, ab + ac - a, ab + bc - b, ac + bc - c)) AS hi FROM cand)
-SELECT concat_ws(' ', q, u, v) AS words, round(lo / n / a * n / b * n / c * n, 4) AS lo, round(hi / n / a * n / b * n / c * n, 4) AS hi FROM b""")
+SELECT concat_ws(' ', q, u, v) AS words, round(lo / n / a * n / b * n / c * n + 1e-9, 4) AS lo, round(hi / n / a * n / b * n / c * n + 1e-9, 4) AS hi FROM b""")
 def score_bounds_surprise(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
     ix = s.index(q)
     low, high = frechet_columns(float(ix.totals[0]), F.col("c1"), F.col("c2"), 3)
     one = F.transform("c1", lambda v: v[0])
-    return candidates(ix, q, 3).select(spelled(), F.round(scores.surprise(low, one, ix.totals[0]), 4).alias("lo"), F.round(scores.surprise(high, one, ix.totals[0]), 4).alias("hi"))
+    return candidates(ix, q, 3).select(spelled(), r4(scores.surprise(low, one, ix.totals[0])).alias("lo"), r4(scores.surprise(high, one, ix.totals[0])).alias("hi"))
 
 
 @query()
@@ -504,7 +511,7 @@ def facet_cube(spark, sf_dir):
 
 
 @query(f"""WITH {sql_base(words=5)}, s AS (SELECT q.word AS q, b.word AS v, round(count(*) * CAST(any_value(n) AS DOUBLE) / any_value(x.cnt) / any_value(y.cnt), 6) AS score, count(*) AS cnt FROM q JOIN post a ON a.word = q.word JOIN post b ON a.unit_id = b.unit_id AND b.word <> q.word JOIN vocab w ON w.word = b.word JOIN uni x ON x.word = q.word JOIN uni y ON y.word = b.word, total GROUP BY ALL HAVING count(*) >= 5)
-SELECT q AS query, CAST(rank AS INTEGER) AS rank, v AS added, round(score, 4) AS score FROM (SELECT *, row_number() OVER (PARTITION BY q ORDER BY score DESC, cnt DESC, v) AS rank FROM s) WHERE rank <= 3""")
+SELECT q AS query, CAST(rank AS INTEGER) AS rank, v AS added, round(score + 1e-9, 4) AS score FROM (SELECT *, row_number() OVER (PARTITION BY q ORDER BY score DESC, cnt DESC, v) AS rank FROM s) WHERE rank <= 3""")
 def topk_per_query(spark, sf_dir):
     """Several one-word queries at once: pairs are stored, so their scores are exact."""
     s = Setup(spark, sf_dir)
@@ -513,7 +520,7 @@ def topk_per_query(spark, sf_dir):
     met = s.coll.postings().join(s.vocab, "word").join(held, "unit_id").where("word <> query").groupBy("query", "word").agg(F.count("*").alias("cnt"), F.first("df").alias("df")).where("cnt >= 5")
     sizes = s.vocab.where(F.col("word").isin(*asked)).select(F.col("word").alias("query"), F.col("df").alias("df_q"))
     rows = met.join(F.broadcast(sizes), "query").withColumn("score", F.col("cnt") * float(s.coll.n) / F.col("df_q") / F.col("df")).withColumn("est", F.col("cnt").cast("double")).withColumn("words", F.array("word"))
-    return exact.top(rows, 3, "max", by="query").select("query", "rank", F.col("word").alias("added"), F.round("score", 4).alias("score"))
+    return exact.top(rows, 3, "max", by="query").select("query", "rank", F.col("word").alias("added"), r4(F.round("score", 6)).alias("score"))
 
 
 _sets_sql = f"""WITH {sql_index(rated=3)}, x AS (SELECT s.v, round(s.cnt * CAST(n AS DOUBLE) / a.cnt / b.cnt, 6) AS sur, round((s.s1 + 2 * s.s2) / CAST(s.cnt AS DOUBLE), 6) AS av, s.cnt FROM side s JOIN one a ON a.word = s.q JOIN one b ON b.word = s.v, total),
