@@ -34,7 +34,7 @@ SPAN = 12
 CUTS = (-0.12, 0.0, 0.12)
 GRAY = np.array([0, 1, 3, 2], np.uint32)
 LEAST_VOTES = 2
-MOST_ERRORS = 0.2
+MOST_ERRORS = 0.25
 
 
 @lru_cache(maxsize=1)
