@@ -22,7 +22,7 @@ def splitter(pattern: str):
     """A function from text to the list of pieces of ``pattern``."""
     white = "".join(map(re.escape, WHITE))
     exact = regex.compile(pattern.replace(r"[^\s", rf"[^{white}").replace(r"(?!\S)", rf"(?![^{white}])").replace(r"\s", f"[{white}]"))
-    fast = re.compile(pattern.replace(r"[^\s\p{L}\p{N}]", r"(?:[^\w\s]|_)").replace(r"\p{L}", r"[^\W\d_]").replace(r"\p{N}", r"\d"))
+    fast = re.compile(_letters_first(pattern).replace(r"[^\s\p{L}\p{N}]", r"(?:[^\w\s]|_)").replace(r"\p{L}", r"[^\W\d_]").replace(r"\p{N}", r"\d"))
     odd = _disputed()
     narrow = re.compile("[" + "".join(re.escape(c) for c in sorted(odd) if c < "\u0100") + "]").search
 
@@ -39,6 +39,14 @@ def splitter(pattern: str):
     return split
 
 
+def _letters_first(pattern: str) -> str:
+    """The same pattern with its branch for letters, which shares no first character with the branches before it, tried first,
+    and the quoted endings factored."""
+    endings, letters = "'s|'t|'re|'ve|'m|'ll|'d", r" ?\p{L}+"
+    head = f"{endings}|{letters}|"
+    return f"{letters}|'(?:s|t|re|ve|m|ll|d)|{pattern[len(head):]}" if pattern.startswith(head) else pattern
+
+
 @lru_cache(maxsize=1)
 def _disputed() -> frozenset[str]:
     """Characters on which the two ways of writing the classes differ."""
