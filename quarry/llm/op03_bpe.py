@@ -19,7 +19,9 @@ from __future__ import annotations
 
 import codecs
 import hashlib
+from array import array
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -71,7 +73,7 @@ class MergeTable:
         key = left << 32 | right
         known = self._fits.get(key)
         if known is None:
-            if len(self._fits) >= 1_000_000:
+            if len(self._fits) >= 400_000:
                 self._fits.clear()
             known = self._fits[key] = self._check(left, right)
         return known
@@ -107,7 +109,7 @@ class Moves(dict):
 class Transducer:
     """Bytes in, token ids out; see the module's text. ``limit`` bounds the number of kept states."""
 
-    def __init__(self, ranks: dict[bytes, int], limit: int = 150_000):
+    def __init__(self, ranks: dict[bytes, int], limit: int = 100_000):
         self.merges = MergeTable(ranks)
         self.limit = limit
         self.onward: list[dict[int, int]] = [{}]
@@ -241,30 +243,38 @@ class StreamDecoder:
         return rest
 
 
+class PieceIds(dict):
+    """Piece to its packed ids (little-endian unsigned 32-bit); full, it starts afresh."""
+
+    def __init__(self, transducer: Transducer, limit: int):
+        super().__init__()
+        self.transducer, self.limit = transducer, limit
+
+    def __missing__(self, piece: str) -> bytes:
+        packed = array("I", self.transducer.encode(piece.encode("utf-8", "surrogatepass"))).tobytes()
+        if len(self) >= self.limit:
+            self.clear()
+        if len(piece) <= 64:
+            self[piece] = packed
+        return packed
+
+
 class Codec:
     """Encoder and decoder of one vocabulary, with a memo of pieces of bounded size."""
 
-    def __init__(self, path: str, pattern: str, memo: int = 400_000):
+    def __init__(self, path: str, pattern: str, memo: int = 300_000):
         ranks = read_ranks(path)
         self.transducer = Transducer(ranks)
         self.tokens = {rank: token for token, rank in ranks.items()}
         self.decoder = StreamDecoder(self.tokens)
         self.split = splitter(pattern)
-        self.memo: dict[str, tuple[int, ...]] = {}
-        self.memo_limit = memo
+        self.memo = PieceIds(self.transducer, memo)
+
+    def encode_array(self, text: str) -> np.ndarray:
+        return np.frombuffer(b"".join(map(self.memo.__getitem__, self.split(text))), "<u4")
 
     def encode(self, text: str) -> list[int]:
-        memo, out = self.memo, []
-        for piece in self.split(text):
-            ids = memo.get(piece)
-            if ids is None:
-                if len(memo) >= self.memo_limit:
-                    memo.clear()
-                ids = self.transducer.encode(piece.encode("utf-8", "surrogatepass"))
-                if len(piece) <= 64:
-                    memo[piece] = ids
-            out += ids
-        return out
+        return self.encode_array(text).tolist()
 
     def decode(self, ids) -> str:
         return self.decoder.feed(ids) + self.decoder.close()
