@@ -6,11 +6,12 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from quarry.operators.solve import estimate_batch
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def maxent_count(total: pd.Series, singles: pd.Series, pairs: pd.Series) -> pd.Series:
     """Estimated count of all words from the total, an array of single counts and an array of pair counts (null: null)."""
     out = pd.Series(np.nan, index=total.index)
@@ -22,7 +23,7 @@ def maxent_count(total: pd.Series, singles: pd.Series, pairs: pd.Series) -> pd.S
     return out
 
 
-@F.udtf(returnType="rank int, item string, score double")
+@F.udtf(returnType=T.StructType([T.StructField("rank", T.IntegerType()), T.StructField("item", T.StringType()), T.StructField("score", T.DoubleType())]))
 class BestOf:
     """best_of(items, scores, k): the k best items of two parallel arrays."""
 
