@@ -170,10 +170,10 @@ def index_lookup(spark, sf_dir):
 # --- queries and candidates --------------------------------------------------------------------------------------------
 
 
-@query(f"WITH {sql_base(words=2)} SELECT unit_id AS doc_id FROM post JOIN q USING (word) GROUP BY unit_id HAVING count(*) = 2")
+@query(f"WITH {sql_base(together=True)} SELECT unit_id AS doc_id FROM post JOIN q USING (word) GROUP BY unit_id HAVING count(*) = 2")
 def match_conjunctive(spark, sf_dir):
     s = Setup(spark, sf_dir)
-    return exact.match(s.coll, s.query(2)).select(F.col("unit_id").alias("doc_id"))
+    return exact.match(s.coll, s.query(together=True)).select(F.col("unit_id").alias("doc_id"))
 
 
 @query(f"WITH {sql_index()} SELECT v AS word, cnt FROM side")
@@ -318,10 +318,10 @@ few AS (SELECT concat_ws(' ', (SELECT word FROM x), (SELECT word FROM y), u.v, v
  FROM m u JOIN pair l ON l.wi = u.v JOIN m v ON l.wj = v.v CROSS JOIN total ORDER BY u.v, v.v LIMIT 200)"""
 
 
-@query(f"WITH RECURSIVE {sql_index(words=2)}, {_four}, {_ipf_sql(4, 'few', ['n', 'a', 'b', 'c', 'd', 'ab', 'ac', 'ad', 'bc', 'bd', 'cd'], 40)}")
+@query(f"WITH RECURSIVE {sql_index(together=True)}, {_four}, {_ipf_sql(4, 'few', ['n', 'a', 'b', 'c', 'd', 'ab', 'ac', 'ad', 'bc', 'bd', 'cd'], 40)}")
 def maxent_r4_counts(spark, sf_dir):
     s = Setup(spark, sf_dir)
-    q = s.query(2)
+    q = s.query(together=True)
     ix = s.index(q)
     few = candidates(ix, q, 4).orderBy("words").limit(200)
     return estimate_fixed(few, ix.totals, 4, 40).select(spelled(), r4("est").alias("est"))
@@ -390,7 +390,7 @@ for _ranker in ("direct", "bounded"):
 @query()
 def bounded_surprise_r4(spark, sf_dir):
     s = Setup(spark, sf_dir, band=(0.1, 0.3))
-    q = s.query(2)
+    q = s.query(together=True)
     rows = expand(s.index(q), q, "surprise", 10, r=4, ranker="bounded")
     return rows.select("rank", spelled(), r4(F.round("score", 6)).alias("score"), r4("est").alias("est"))
 

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from quarry.collection import Collection
 from quarry.operators.counts import unigram_counts, vocabulary
+from quarry.operators.exact import match
 from quarry.operators.index import PairIndex, around
 from quarry.sources import adapters
 from quarry.sources.tables import load
@@ -39,16 +40,21 @@ class Setup:
     def vocab(self) -> DataFrame:
         return vocabulary(self.unigrams, self.coll.n, min_df_ratio=self.band[0], max_df_ratio=self.band[1])
 
-    def query(self, words: int = 1) -> list[str]:
-        """The words whose document counts are nearest to a tenth of all units; one row for each."""
-        near = self.vocab.orderBy(F.abs(F.col("df") - F.lit(0.1 * self.coll.n)), "word").limit(words)
-        return [row["word"] for row in near.collect()]
+    def query(self, words: int = 1, together: bool = False) -> list[str]:
+        """The words whose document counts are nearest to a tenth of all units; one row for each. together: the nearest one and
+        the word that shares most units with it."""
+        near = self.vocab.orderBy(F.abs(F.col("df") - F.lit(0.1 * self.coll.n)), "word").limit(1 if together else words)
+        found = [row["word"] for row in near.collect()]
+        if together:
+            held = match(self.coll, found).select(F.explode("words").alias("word")).join(self.vocab, "word").where(~F.col("word").isin(*found))
+            found += [row["word"] for row in held.groupBy("word").count().orderBy(F.col("count").desc(), "word").limit(1).collect()]
+        return found
 
     def index(self, query: list[str], ratio: float | None = RATIO, least: int = LEAST) -> PairIndex:
         return around(self.coll, self.vocab, query, ratio, least).kept()
 
 
-def sql_base(rated: int | None = None, baskets: bool = False, band: tuple[float, float] = (LOW, HIGH), words: int = 1) -> str:
+def sql_base(rated: int | None = None, baskets: bool = False, band: tuple[float, float] = (LOW, HIGH), words: int = 1, together: bool = False) -> str:
     """The same as common table expressions: post(unit_id, word[, rating]), total(n), uni, vocab, q(word, place)."""
     if baskets:
         post = "post AS (SELECT DISTINCT l_orderkey AS unit_id, p_brand AS word, CAST(substr(o_orderpriority, 1, 1) AS DOUBLE) AS rating FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey)"
@@ -61,16 +67,23 @@ def sql_base(rated: int | None = None, baskets: bool = False, band: tuple[float,
     return f"""{post}, {total},
 uni AS (SELECT word, count(*) AS cnt FROM post GROUP BY word),
 vocab AS (SELECT word, cnt AS df FROM uni, total WHERE cnt >= greatest(1.0, {low} * n) AND cnt <= {high} * n),
-q AS (SELECT word, row_number() OVER (ORDER BY gap, word) AS place FROM (SELECT word, abs(df - 0.1 * n) AS gap FROM vocab, total) ORDER BY gap, word LIMIT {words})"""
+{sql_query(words, together)}"""
 
 
-def sql_index(rated: int | None = None, baskets: bool = False, ratio: float | None = RATIO, least: int = LEAST, words: int = 1, band: tuple[float, float] = (LOW, HIGH)) -> str:
+def sql_query(words: int, together: bool) -> str:
+    near = "(SELECT word, row_number() OVER (ORDER BY gap, word) AS place FROM (SELECT word, abs(df - 0.1 * n) AS gap FROM vocab, total) ORDER BY gap, word LIMIT {})"
+    if not together:
+        return f"q AS {near.format(words)}"
+    return f"""q0 AS {near.format(1)}, q AS (SELECT * FROM q0 UNION ALL SELECT word, 2 AS place FROM (SELECT b.word, count(*) AS n FROM q0 JOIN post a ON a.word = q0.word JOIN post b ON a.unit_id = b.unit_id AND b.word <> q0.word JOIN vocab v ON v.word = b.word GROUP BY b.word ORDER BY n DESC, b.word LIMIT 1))"""
+
+
+def sql_index(rated: int | None = None, baskets: bool = False, ratio: float | None = RATIO, least: int = LEAST, words: int = 1, band: tuple[float, float] = (LOW, HIGH), together: bool = False) -> str:
     """pair(wi, wj, cnt, s0...) thinned, among the vocabulary words that every query word is stored with, and the query's own."""
     domain = range(1, 6) if baskets else range(rated or 0)
     sums = "".join(f", count(*) FILTER (a.rating = {s}) AS s{i}" for i, s in enumerate(domain))
     ones = "".join(f", count(*) FILTER (rating = {s}) AS s{i}" for i, s in enumerate(domain))
     keep = f"WHERE p.cnt > {ratio} * a.cnt AND p.cnt > {ratio} * b.cnt AND p.cnt >= {least}" if ratio is not None else f"WHERE p.cnt >= {least}"
-    return f"""{sql_base(rated, baskets, band, words)},
+    return f"""{sql_base(rated, baskets, band, words, together)},
 touch AS (SELECT q.word AS q, b.word, count(*) AS met FROM q JOIN post a ON a.word = q.word JOIN post b USING (unit_id) JOIN vocab v ON v.word = b.word GROUP BY ALL),
 near AS (SELECT t.word FROM touch t JOIN uni a ON a.word = t.q JOIN uni b ON b.word = t.word {keep.replace("p.cnt", "t.met").replace(f"AND t.met >= {least}", f"AND (t.met >= {least} OR t.q = t.word)").replace(f"WHERE t.met >= {least}", f"WHERE (t.met >= {least} OR t.q = t.word)")} GROUP BY t.word HAVING count(*) = (SELECT count(*) FROM q) UNION SELECT word FROM q),
 near_post AS (SELECT post.* FROM post JOIN near USING (word)),
