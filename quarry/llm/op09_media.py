@@ -5,9 +5,8 @@ integral image of frames by classes, sixteen filters compare the sums of two par
 higher, middle and border, checkers), each at its own place and width; a comparison is quantised to two bits of a Gray code by
 fixed cuts. So each window gives one packed 32-bit integer.
 
-Two recordings are aligned by the integers they share, taken in twos half a window apart so that chance seldom meets:
-the differences of their places are counted in an offset histogram for
-each pair, the fullest offset is taken, and the share of differing bits over the overlap there decides. Windows of silence
+Two recordings are aligned by the integers they share: the differences of their places are counted in an offset histogram for
+each pair, the fullest offset is taken, and the share of differing bits over the overlap there decides, which must be half the shorter recording at least. Windows of silence
 are no seeds, and within a recording a run of one repeated integer seeds only by its first window; both count as bits.
 
 The tables at hand hold no sound, so the query plays each embedding as a short tune: one step in time for each dimension,
@@ -26,6 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from quarry.llm import common
+from quarry.llm.components import least_members
 
 RATE = 8_000
 FRAME = 1_024
@@ -110,23 +110,55 @@ def fingerprints(media: DataFrame, rate: int = RATE) -> DataFrame:
     return common.map_batches(media.select(F.col("media_id").cast("bigint"), "samples"), "media_id bigint,packed array<bigint>,seed array<boolean>", make)
 
 
-def alignments(prints: DataFrame, queries: DataFrame, least_votes: int = LEAST_VOTES, most_errors: float = MOST_ERRORS) -> DataFrame:
-    """(query_id, media_id, shift, votes, bit_error): each query's recordings, itself included, whose best offset has enough
-    votes and few enough differing bits over the overlap. Ties between offsets go to the smaller one."""
-    later = F.slice("packed", SPAN // 2 + 1, F.size("packed"))
-    twos = F.zip_with("packed", later, lambda a, b: F.shiftleft(a, 32).bitwiseOR(b))  # null where there is no later one
-    seeds = lambda d, name: d.select(F.col("media_id").alias(name), F.posexplode(F.arrays_zip(twos.alias("code"), F.col("seed"))).alias("place", "x")).where("x.seed and x.code is not null").select(name, F.col("x.code").alias("code"), "place")
-    left = seeds(queries, "query_id").withColumnRenamed("place", "there")
-    met = left.join(seeds(prints, "media_id"), "code").groupBy("query_id", "media_id", (F.col("place") - F.col("there")).alias("shift")).agg(F.count("*").alias("votes"))
+def _seeds(prints: DataFrame, name: str) -> DataFrame:
+    rows = prints.select(F.col("media_id").alias(name), F.posexplode(F.arrays_zip("packed", "seed")).alias("place", "x"))
+    return rows.where("x.seed").select(name, F.col("x.packed").alias("code"), "place")
+
+
+def _decide(met: DataFrame, prints: DataFrame, least_votes: int, most_errors: float) -> DataFrame:
+    """met has shared integers (query_id, media_id, there, place); the fullest offset of each pair and its bit errors decide."""
+    met = met.groupBy("query_id", "media_id", (F.col("place") - F.col("there")).alias("shift")).agg(F.count("*").alias("votes"))
     best = met.groupBy("query_id", "media_id").agg(F.max(F.struct("votes", (-F.col("shift")).alias("back"))).alias("best")).where(F.col("best.votes") >= least_votes)
     best = best.select("query_id", "media_id", (-F.col("best.back")).alias("shift"), F.col("best.votes").alias("votes"))
-    with_query = best.join(queries.select(F.col("media_id").alias("query_id"), F.col("packed").alias("q")).dropDuplicates(["query_id"]), "query_id")
-    both = with_query.join(prints.select("media_id", F.col("packed").alias("m")).dropDuplicates(["media_id"]), "media_id")
+    one = prints.dropDuplicates(["media_id"])
+    both = best.join(one.select(F.col("media_id").alias("query_id"), F.col("packed").alias("q")), "query_id").join(one.select("media_id", F.col("packed").alias("m")), "media_id")
     first = F.greatest(F.lit(0), -F.col("shift"))
     width = F.least(F.size("q") - first, F.size("m") - first - F.col("shift"))
     pairs = F.zip_with(F.slice("q", first + 1, width), F.slice("m", first + F.col("shift") + 1, width), lambda a, b: F.bit_count(a.bitwiseXOR(b)))
     errors = F.aggregate(pairs, F.lit(0), lambda t, x: t + x) / (32 * F.size(pairs))
-    return both.select("query_id", "media_id", "shift", "votes", F.round(errors, 6).alias("bit_error")).where(F.col("bit_error") <= most_errors)
+    return both.select("query_id", "media_id", "shift", "votes", F.round(errors, 6).alias("bit_error"), (2 * width >= F.least(F.size("q"), F.size("m"))).alias("long")).where(F.col("long") & (F.col("bit_error") <= most_errors)).drop("long")
+
+
+def alignments(prints: DataFrame, queries: DataFrame, least_votes: int = LEAST_VOTES, most_errors: float = MOST_ERRORS) -> DataFrame:
+    """(query_id, media_id, shift, votes, bit_error): each query's recordings, itself included, whose best offset has enough
+    votes and few enough differing bits over the overlap. Ties between offsets go to the smaller one. Every pair of copies is
+    a row, so this is for query sets of which few are copies of very many recordings; ``copies`` is for the rest."""
+    met = _seeds(queries, "query_id").withColumnRenamed("place", "there").join(_seeds(prints, "media_id"), "code")
+    return _decide(met, prints, least_votes, most_errors)
+
+
+def copies(prints: DataFrame, least_votes: int = LEAST_VOTES, most_errors: float = MOST_ERRORS) -> DataFrame:
+    """(media_id, class_id): recordings joined by alignments, with the least id of each class. Every recording is compared with
+    the first holder of each of its integers only, so a group of any size gives a row for each seed and not its pairs; the
+    links found are closed to components. Recordings that are linked to nothing are a class of their own."""
+    rows = common.staged(_seeds(prints, "query_id"), "seeds")
+    first = rows.groupBy("code").agg(F.min(F.struct("query_id", "place")).alias("first"))
+    met = rows.join(first, "code").where("query_id <> first.query_id").select("query_id", F.col("first.query_id").alias("media_id"), F.col("place").alias("there"), F.col("first.place").alias("place"))
+    links = _decide(met, prints, least_votes, most_errors)
+    parts = least_members(links.select(F.col("media_id").alias("a"), F.col("query_id").alias("b"))).withColumnRenamed("id", "media_id")
+    return prints.select("media_id").distinct().join(parts, "media_id", "left").select("media_id", F.coalesce("component", "media_id").alias("class_id"))
+
+
+def search(prints: DataFrame, queries: DataFrame, least_votes: int = LEAST_VOTES, most_errors: float = MOST_ERRORS) -> DataFrame:
+    """(query_id, class_id, members, shift, votes, bit_error), a row for each query: its class of copies, how many recordings
+    that holds (itself included), and its alignment with the class's first one; nulls if it is joined to that through others
+    only."""
+    member = common.staged(copies(prints, least_votes, most_errors), "copies")
+    sizes = member.groupBy("class_id").agg(F.count("*").alias("members"))
+    asked = queries.select("media_id").distinct().join(member, "media_id").join(sizes, "class_id").select(F.col("media_id").alias("query_id"), "class_id", "members")
+    mine = _seeds(queries, "query_id").withColumnRenamed("place", "there").join(asked.select("query_id", F.col("class_id").alias("media_id")), "query_id")
+    found = _decide(mine.join(_seeds(prints, "media_id"), ["media_id", "code"]), prints, 1, most_errors)
+    return asked.join(found.drop("media_id"), "query_id", "left")
 
 
 def play(embedding: np.ndarray, rate: int = RATE) -> np.ndarray:
@@ -167,6 +199,6 @@ def embedding_prints(embeddings: DataFrame) -> DataFrame:
 
 
 def op9_media_alignment(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every twentieth embedding, played, against all."""
+    """Every twentieth embedding, played, against all; a row for each query."""
     prints = common.staged(embedding_prints(common.table(spark, sf_dir, "embeddings")), "prints")
-    return alignments(prints, prints.where(F.col("media_id") % 20 == 0))
+    return search(prints, prints.where(F.col("media_id") % 20 == 0))

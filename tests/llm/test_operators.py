@@ -163,6 +163,20 @@ def test_media(spark):
     got = {(r_["query_id"], r_["media_id"]): r_ for r_ in op09_media.alignments(prints, prints).collect()}
     assert got[0, 0]["bit_error"] == 0 and got[0, 1]["shift"] == -10 and got[0, 1]["bit_error"] < 0.1
     assert (0, 2) not in got and not any(5 in k or 3 in k or 4 in k for k in got)
+    classes = {r_["query_id"]: (r_["class_id"], r_["members"], r_["shift"]) for r_ in op09_media.search(prints, prints).collect()}
+    assert classes[0] == (0, 2, 0) and classes[1] == (0, 2, 10) and classes[2][:2] == (2, 1) and classes[5] == (5, 1, None)
+
+
+def test_media_copies_recall(spark):
+    """Copies among the embeddings, against brute force over the vectors themselves."""
+    r = np.random.default_rng(4)
+    base = r.normal(size=(60, 64))
+    made = np.concatenate([base, np.repeat(base[:3], 12, 0) + r.normal(0, 0.02, (36, 64))])
+    rows = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(made)], "vec_id bigint, embedding array<double>")
+    got = {x["media_id"]: x["class_id"] for x in op09_media.copies(common.staged(op09_media.embedding_prints(rows), "t")).collect()}
+    want = {60 + i: i // 12 for i in range(36)}
+    assert np.mean([got[i] == c for i, c in want.items()]) >= 0.9
+    assert all(got[i] == i for i in range(3, 60))
 
 
 def brute_components(rows, percent=80):
