@@ -91,9 +91,9 @@ def piece_encoder(path: str, pattern: str) -> PieceEncoder:
 
 
 def write_store(docs: DataFrame, path: str, vocabulary: str, pattern: str, end_id: int = END_ID) -> None:
-    """Encode every whole text (null: empty), append end_id and write the store. Rows of one doc_id stay apart, ordered by a hash of the text."""
+    """Encode every whole text (null: empty), append end_id and write the store. Rows of one doc_id are ordered by the length of their texts."""
     common.small_batches(docs.sparkSession)
-    rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), common.text_column().alias("text")).withColumn("tie", F.xxhash64("text"))
+    rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), common.text_column().alias("text")).withColumn("tie", F.octet_length("text"))
     rows = rows.repartitionByRange("doc_id", "tie").sortWithinPartitions("doc_id", "tie").select("doc_id", "text")
 
     def make():
