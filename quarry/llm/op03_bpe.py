@@ -109,7 +109,7 @@ class Moves(dict):
 class Transducer:
     """Bytes in, token ids out; see the module's text. ``limit`` bounds the number of kept states."""
 
-    def __init__(self, ranks: dict[bytes, int], limit: int = 100_000):
+    def __init__(self, ranks: dict[bytes, int], limit: int = 140_000):
         self.merges = MergeTable(ranks)
         self.limit = limit
         self.onward: list[dict[int, int]] = [{}]
@@ -131,23 +131,23 @@ class Transducer:
 
     def _restart(self) -> None:
         self.moves = Moves(self._step)
-        self.ids: dict[tuple, int] = {((0, -1),): 0}
-        self.states: list[tuple] = [((0, -1),)]
+        self.ids: dict[tuple, int] = {(0,): 0}  # an open start is one number: node << 32 | token before it + 1
+        self.states: list[tuple] = [(0,)]
 
     def _step(self, number: int, byte: int) -> tuple[int, int]:
         """The move from a state by a byte: (next state, the token that ends the prefix there)."""
         onward, spells, fits, ending, still = self.onward, self.spells, self.merges.fits, -1, []
-        for node, before in self.states[number]:
-            after = onward[node].get(byte)
+        for start in self.states[number]:
+            after = onward[start >> 32].get(byte)
             if after is not None:
-                token = spells[after]
-                if ending < 0 <= token and (before < 0 or fits(before, token)):
+                before, token = start & 0xFFFFFFFF, spells[after]
+                if ending < 0 <= token and (not before or fits(before - 1, token)):
                     ending = token
                 if onward[after]:
-                    still.append((after, before))
+                    still.append(after << 32 | before)
         if ending < 0:
             raise ValueError("a byte has no token")
-        still.append((0, ending))
+        still.append(ending + 1)
         state = tuple(still)
         after = self.ids.get(state)
         if after is None:
@@ -157,7 +157,7 @@ class Transducer:
 
     def _settled(self, number: int, at: int, last: list[int], done: int) -> int:
         """The furthest place that the paths of all open starts share; what is before it can be emitted."""
-        open_places = {at - self.depth[node] for node, _ in self.states[number]}
+        open_places = {at - self.depth[start >> 32] for start in self.states[number]}
         while len(open_places) > 1:
             far = max(open_places)
             open_places.remove(far)
@@ -213,7 +213,7 @@ class StreamDecoder:
 
     def __init__(self, tokens: dict[int, bytes]):
         self.tokens = tokens
-        self.plain: dict[int, str] = {}
+        self.plain: list[str | None] = [None] * (max(tokens, default=-1) + 1)
         for number, token in tokens.items():
             try:
                 self.plain[number] = token.decode("utf-8")
@@ -225,11 +225,11 @@ class StreamDecoder:
         if not self.machine.getstate()[0]:
             try:
                 return "".join(map(self.plain.__getitem__, ids))
-            except KeyError:
+            except TypeError:  # a token that is no whole character
                 pass
         out, plain, tokens, machine, between = [], self.plain, self.tokens, self.machine, not self.machine.getstate()[0]
         for number in ids:
-            text = plain.get(number) if between else None
+            text = plain[number] if between else None
             if text is None:
                 text = machine.decode(tokens[number])
                 between = not machine.getstate()[0]
@@ -267,6 +267,7 @@ class Codec:
         self.transducer = Transducer(ranks)
         self.tokens = {rank: token for token, rank in ranks.items()}
         self.decoder = StreamDecoder(self.tokens)
+        self.names = [str(i) for i in range(max(self.tokens, default=-1) + 1)]
         self.split = splitter(pattern)
         self.memo = PieceIds(self.transducer, memo)
 
@@ -325,7 +326,7 @@ def round_trip(docs: DataFrame, path: str, pattern: str) -> DataFrame:
         def one(text: str) -> tuple[int, str, str, bool]:
             ids = own.encode(text)
             back = own.decode(ids)
-            spelled = ",".join(map(str, ids)).encode()
+            spelled = ",".join(map(own.names.__getitem__, ids)).encode()
             return len(ids), hashlib.sha256(spelled).hexdigest(), hashlib.sha256(back.encode("utf-8", "surrogatepass")).hexdigest(), back == text
 
         def step(batch: pa.RecordBatch) -> dict:
