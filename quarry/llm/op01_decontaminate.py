@@ -1,10 +1,11 @@
-"""Benchmark decontamination: rare n-gram seeds join passages to test items, then local alignment scores the copies.
+"""Benchmark decontamination: n-gram seeds join passages to test items, then local alignment scores the copies.
 
-Words are lower-cased runs of word characters. An item's seeds are the rarer half of its n-grams (ties at the border stay),
-rare by the number of documents of the whole corpus that hold them; each item keeps seeds however often it was copied, since
-rarity ranks an item's own n-grams only. A document that holds a seed of an item is aligned with it word by word
-(Smith-Waterman, linear gaps) in a window around the diagonal of each group of seeds, so edited and paraphrased copies score
-by what they kept. The score is divided by that of a perfect copy; pairs from ``least`` on are reported.
+Words are lower-cased runs of word characters. Every n-gram of an item is a seed, whether rare or common in the corpus, so a
+copy is met by whichever n-grams its edits left whole; a copy that keeps none (say, every third word changed, for n = 3) is
+not met. A document that holds a seed of an item is aligned with it word by word (Smith-Waterman, linear gaps) in a window
+around the diagonal of each group of seeds, so edited and paraphrased copies score by what they kept. Windows that share too
+few words with the item to reach ``least`` are not aligned; no score is lost by that. The score is divided by that of a
+perfect copy; pairs from ``least`` on are reported.
 
 The benchmark is the query side: it goes to the workers in blocks of bounded size, each against all documents. Items with
 fewer words than a seed can't be told from chance and are not searched; null or empty texts on either side match nothing.
@@ -13,7 +14,6 @@ Repeated document rows are scored alike and reported once with their doc_id; rep
 
 from __future__ import annotations
 
-import math
 import re
 from collections import defaultdict
 from collections.abc import Iterator
@@ -56,7 +56,6 @@ class SeedIndex:
                 places[key].append((item, place))
         self.keys = np.array(sorted(places), np.int64)
         self.owners = [places[key] for key in self.keys.tolist()]
-        self.wanted = np.ones(len(self.keys), bool)
 
     def grams(self, coded: np.ndarray) -> np.ndarray:
         """Key of the n-gram at each place; 0 where a word is in no item."""
@@ -83,19 +82,6 @@ class SeedIndex:
         found = self.keys[at] == grams[places]
         return places[found], at[found]
 
-    def choose(self, counts: dict[int, int]) -> None:
-        """Keep, for each item, the rarer half of its n-grams by document counts; ties at the border stay."""
-        self.wanted[:] = False
-        mine = defaultdict(set)
-        for number, owners in enumerate(self.owners):
-            for item, _ in owners:
-                mine[item].add(number)
-        for numbers in mine.values():
-            ranked = sorted(counts.get(k, 0) for k in numbers)
-            border = ranked[math.ceil(len(ranked) / 2) - 1]
-            for k in numbers:
-                self.wanted[k] |= counts.get(k, 0) <= border
-
 
 def align(item: np.ndarray, window: np.ndarray) -> tuple[float, int]:
     """Best local score of item against window and the place after its last word in the window."""
@@ -113,13 +99,17 @@ def align(item: np.ndarray, window: np.ndarray) -> tuple[float, int]:
     return best, end
 
 
+def reachable(item: np.ndarray, window: np.ndarray) -> float:
+    """No alignment scores more: each match takes a place of the item and one of the window that hold a word of both."""
+    return MATCH * min(np.isin(item, window).sum(), np.isin(window, item).sum())
+
+
 def matches(index: SeedIndex, text: str, least: float) -> list[tuple[int, float, int, int]]:
     """(item number, score, first and last+1 word) of the best alignment with each item that reaches least."""
     coded = index.code(text)
     places, numbers = index.hits(coded)
-    keep = index.wanted[numbers]
     starts = defaultdict(set)
-    for place, number in zip(places[keep].tolist(), numbers[keep].tolist(), strict=True):
+    for place, number in zip(places.tolist(), numbers.tolist(), strict=True):
         for item, offset in index.owners[number]:
             starts[item].add(place - offset)
     out = []
@@ -133,10 +123,11 @@ def matches(index: SeedIndex, text: str, least: float) -> list[tuple[int, float,
                 high = d
                 continue
             a, b = max(0, low - pad), min(len(coded), high + len(own) + pad)
-            score, end = align(own, coded[a:b])
-            if score > best[0]:
-                _, back = align(own[::-1], coded[a : a + end][::-1])
-                best = (score, a + end - back, a + end)
+            if reachable(own, coded[a:b]) / (MATCH * len(own)) >= least:
+                score, end = align(own, coded[a:b])
+                if score > best[0]:
+                    _, back = align(own[::-1], coded[a : a + end][::-1])
+                    best = (score, a + end - back, a + end)
             if d is not None:
                 low = high = d
         relative = best[0] / (MATCH * len(own))
@@ -159,23 +150,6 @@ def blocks(benchmark: DataFrame, limit: int = BLOCK_CHARS) -> Iterator[list[tupl
         yield block
 
 
-def gram_counts(docs: DataFrame, index: SeedIndex) -> dict[int, int]:
-    """Documents of the whole corpus that hold each n-gram of the block; at most a row for each n-gram of the block comes back."""
-    shared = docs.sparkSession.sparkContext.broadcast(index)  # at most a block
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = shared.value
-        total = np.zeros(len(own.keys), np.int64)
-        for batch in batches:
-            for text in batch.column(0).to_pylist():
-                total[np.unique(own.hits(own.code(text))[1])] += 1
-        there = np.flatnonzero(total)
-        yield pa.RecordBatch.from_pydict({"gram": pa.array(there, pa.int64()), "n": pa.array(total[there], pa.int64())})
-
-    counted = docs.select(common.text_column()).mapInArrow(count, "gram bigint, n bigint").groupBy("gram").agg(F.sum("n").alias("n"))
-    return {row["gram"]: row["n"] for row in counted.toLocalIterator()}
-
-
 def contamination(docs: DataFrame, benchmark: DataFrame, least: float = LEAST, n: int = SEED_WORDS) -> DataFrame:
     """(doc_id, item_id, score, first_word, last_word): a row for each document and item whose alignment reaches least;
     places count words from 0, the last one is exclusive."""
@@ -188,7 +162,6 @@ def contamination(docs: DataFrame, benchmark: DataFrame, least: float = LEAST, n
         index = SeedIndex(block, n)
         if not len(index.keys):
             continue
-        index.choose(gram_counts(rows, index))
         shared = spark.sparkContext.broadcast(index)  # at most a block
 
         def make(shared=shared):

@@ -249,6 +249,25 @@ def test_decontamination(spark, odd, none):
     assert op01_decontaminate.contamination(docs, benchmark.where("false")).count() == 0
 
 
+@pytest.mark.parametrize("verbatim", [0, 3])
+@pytest.mark.parametrize("every", [4, 5])
+def test_decontamination_of_evenly_edited_copies(spark, every, verbatim):
+    """Copies that lost most n-grams of the item, alone or beside verbatim copies, against an alignment of every pair."""
+    r = random.Random(every)
+    word = lambda: "".join(r.choices("abcdefghijklm", k=5))
+    item = [word() for _ in range(40)]
+    edited = [word() if at % every == every - 1 else w for at, w in enumerate(item)]
+    filler = [" ".join(word() for _ in range(60)) for _ in range(20)]
+    texts = [f"{filler[0]} {' '.join(edited)} {filler[1]}", *filler, *[" ".join(item)] * verbatim]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    benchmark = spark.createDataFrame([(0, " ".join(item))], "item_id bigint, text string")
+    index = op01_decontaminate.SeedIndex([(0, " ".join(item))])
+    scores = {i: op01_decontaminate.align(index.coded[0], index.code(t))[0] / (op01_decontaminate.MATCH * 40) for i, t in enumerate(texts)}
+    want = {i: s for i, s in scores.items() if s >= op01_decontaminate.LEAST}
+    assert set(want) == {0, *range(21, 21 + verbatim)}
+    assert {x["doc_id"]: x["score"] for x in op01_decontaminate.contamination(docs, benchmark).collect()} == pytest.approx(want)
+
+
 def test_licences(spark, odd, none):
     files = [("a/LICENSE", "Released under the MIT License."), ("a/x.py", "print(1)"), ("a/b/y.py", "Licensed under CC BY-NC 4.0.\ncode"), ("a/b/z.py", None), ("c/w.py", ""), ("top", "x"), (None, "x"), ("a/b/c/LICENSE.txt", "Licensed under the Apache License, Version 2.0."), ("a/b/c/d/q", "q"), ("a/x.py", "print(1)")]
     rows = spark.createDataFrame([(i, p, t) for i, (p, t) in enumerate(files)], "k bigint, p string, text string").withColumn("term", F.lit("x"))
