@@ -35,6 +35,7 @@ CUTS = (-0.12, 0.0, 0.12)
 GRAY = np.array([0, 1, 3, 2], np.uint32)
 LEAST_VOTES = 2
 MOST_ERRORS = 0.25
+SALTS = 8
 
 
 @lru_cache(maxsize=1)
@@ -131,22 +132,39 @@ def _decide(met: DataFrame, prints: DataFrame, least_votes: int, most_errors: fl
 
 def alignments(prints: DataFrame, queries: DataFrame, least_votes: int = LEAST_VOTES, most_errors: float = MOST_ERRORS) -> DataFrame:
     """(query_id, media_id, shift, votes, bit_error): each query's recordings, itself included, whose best offset has enough
-    votes and few enough differing bits over the overlap. Ties between offsets go to the smaller one. Every pair of copies is
-    a row, so this is for query sets of which few are copies of very many recordings; ``copies`` is for the rest."""
-    met = _seeds(queries, "query_id").withColumnRenamed("place", "there").join(_seeds(prints, "media_id"), "code")
-    return _decide(met, prints, least_votes, most_errors)
+    votes and few enough differing bits over the overlap. Ties between offsets go to the smaller one. Every holder of an
+    integer is met and every pair of copies is a row; the holders are salted, so that an integer that many share is spread over tasks."""
+    asked = _seeds(queries, "query_id").withColumnRenamed("place", "there").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    held = _seeds(prints, "media_id").withColumn("salt", F.pmod(F.hash("media_id"), F.lit(SALTS)))
+    return _decide(asked.join(held, ["code", "salt"]), prints, least_votes, most_errors)
+
+
+def kinds(prints: DataFrame) -> DataFrame:
+    """(media_id, packed, seed, kind_id): a row for each recording, with the least id that has the same fingerprint."""
+    one = prints.where("media_id is not null").dropDuplicates(["media_id"])
+    return one.join(one.groupBy("packed", "seed").agg(F.min("media_id").alias("kind_id")), ["packed", "seed"]).select("media_id", "packed", "seed", "kind_id")
+
+
+def pairs(prints: DataFrame, queries: DataFrame, least_votes: int = LEAST_VOTES, most_errors: float = MOST_ERRORS) -> DataFrame:
+    """(query_id, media_id, shift, votes, bit_error) as of ``alignments``: every recording that matches each query, itself
+    included. Recordings of one fingerprint are aligned once and each gets its row."""
+    all_ = common.staged(kinds(prints), "kinds")
+    first = all_.where("media_id = kind_id").drop("kind_id")
+    asked = queries.select("media_id").distinct().join(all_.select("media_id", "kind_id"), "media_id").select(F.col("media_id").alias("asked_id"), F.col("kind_id").alias("query_id"))
+    found = alignments(first, first.join(asked.select(F.col("query_id").alias("media_id")), "media_id", "left_semi"), least_votes, most_errors)
+    members = all_.select(F.col("media_id").alias("member_id"), F.col("kind_id").alias("media_id"))
+    return found.join(asked, "query_id").join(members, "media_id").select(F.col("asked_id").alias("query_id"), F.col("member_id").alias("media_id"), "shift", "votes", "bit_error")
 
 
 def copies(prints: DataFrame, least_votes: int = LEAST_VOTES, most_errors: float = MOST_ERRORS) -> DataFrame:
-    """(media_id, class_id): recordings joined by alignments, with the least id of each class. Every recording is compared with
-    the first holder of each of its integers only, so a group of any size gives a row for each seed and not its pairs; the
-    links found are closed to components. Recordings that are linked to nothing are a class of their own."""
-    rows = common.staged(_seeds(prints, "query_id"), "seeds")
-    first = rows.groupBy("code").agg(F.min(F.struct("query_id", "place")).alias("first"))
-    met = rows.join(first, "code").where("query_id <> first.query_id").select("query_id", F.col("first.query_id").alias("media_id"), F.col("place").alias("there"), F.col("first.place").alias("place"))
-    links = _decide(met, prints, least_votes, most_errors)
-    parts = least_members(links.select(F.col("media_id").alias("a"), F.col("query_id").alias("b"))).withColumnRenamed("id", "media_id")
-    return prints.select("media_id").distinct().join(parts, "media_id", "left").select("media_id", F.coalesce("component", "media_id").alias("class_id"))
+    """(media_id, class_id): recordings joined by alignments, with the least id of each class. Each fingerprint is compared with
+    every other one that shares an integer; the links found are closed to components, so members of a class may be joined
+    through others only. Recordings that are linked to nothing are a class of their own."""
+    all_ = common.staged(kinds(prints), "kinds")
+    first = all_.where("media_id = kind_id").drop("kind_id")
+    links = alignments(first, first, least_votes, most_errors).where("query_id <> media_id")
+    parts = least_members(links.select(F.col("media_id").alias("a"), F.col("query_id").alias("b"))).withColumnRenamed("id", "kind_id")
+    return all_.join(parts, "kind_id", "left").select("media_id", F.coalesce("component", "kind_id").alias("class_id"))
 
 
 def search(prints: DataFrame, queries: DataFrame, least_votes: int = LEAST_VOTES, most_errors: float = MOST_ERRORS) -> DataFrame:
@@ -199,6 +217,6 @@ def embedding_prints(embeddings: DataFrame) -> DataFrame:
 
 
 def op9_media_alignment(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every twentieth embedding, played, against all; a row for each query."""
+    """Every twentieth embedding, played, against all; a row for each query and recording that matches it."""
     prints = common.staged(embedding_prints(common.table(spark, sf_dir, "embeddings")), "prints")
-    return search(prints, prints.where(F.col("media_id") % 20 == 0))
+    return pairs(prints, prints.where(F.col("media_id") % 20 == 0))

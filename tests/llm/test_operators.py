@@ -179,6 +179,53 @@ def test_media_copies_recall(spark):
     assert all(got[i] == i for i in range(3, 60))
 
 
+def brute_alignments(prints, asked):
+    """The best offset of every pair, by counting all of them."""
+    out = {}
+    for q in asked:
+        for m in prints:
+            (a, wa), (b, wb) = prints[q], prints[m]
+            votes = {}
+            for i in np.flatnonzero(wa):
+                for j in np.flatnonzero(wb & (b == a[i])):
+                    votes[j - i] = votes.get(j - i, 0) + 1
+            shift = min(votes, key=lambda d: (-votes[d], d)) if votes else 0
+            if votes.get(shift, 0) >= op09_media.LEAST_VOTES:
+                x, y = a[max(0, -shift) :], b[max(0, shift) :]
+                width = min(len(x), len(y))
+                errors = sum(int(v).bit_count() for v in x[:width] ^ y[:width]) / (32 * width)
+                if 2 * width >= min(len(a), len(b)) and errors <= op09_media.MOST_ERRORS:
+                    out[q, m] = (shift, votes[shift], round(errors, 6))
+    return out
+
+
+def rows_of_alignments(df):
+    return {(x["query_id"], x["media_id"]): (x["shift"], x["votes"], pytest.approx(x["bit_error"], abs=2e-6)) for x in df.collect()}
+
+
+def test_media_copies_behind_unrelated_first_holders(spark):
+    """Copies 30, 31 and 32 share forty integers, two of each with an earlier recording that is no copy of theirs."""
+    r = np.random.default_rng(8)
+    made = {i: r.integers(0, 2**32, 40) for i in range(20)}
+    tune = r.integers(0, 2**32, 40)
+    for i in range(20):
+        made[i][[3, 30]] = tune[[2 * i, 2 * i + 1]]
+    made |= {30: tune, 31: tune.copy(), 32: np.where(np.arange(40) % 4 == 3, tune ^ 5, tune)}
+    rows = spark.createDataFrame([(i, x.tolist(), [True] * 40) for i, x in made.items()], "media_id bigint, packed array<bigint>, seed array<boolean>")
+    got = {x["media_id"]: x["class_id"] for x in op09_media.copies(rows).collect()}
+    assert got == {i: 30 if i > 20 else i for i in made}
+    want = brute_alignments({i: (x, np.ones(40, bool)) for i, x in made.items()}, [0, 31])
+    assert set(want) == {(0, 0), (31, 30), (31, 31), (31, 32)}
+    assert rows_of_alignments(op09_media.pairs(rows, rows.where("media_id in (0, 31)"))) == want
+
+
+def test_media_query_against_every_pair(spark, sf_dir):
+    rows = op09_media.embedding_prints(common.table(spark, sf_dir, "embeddings")).collect()
+    prints = {x["media_id"]: (np.array(x["packed"], np.int64), np.array(x["seed"], bool)) for x in rows}
+    got = rows_of_alignments(op09_media.op9_media_alignment(spark, sf_dir))
+    assert got and got == brute_alignments(prints, [i for i in prints if i % 20 == 0])
+
+
 def brute_components(rows, percent=80):
     sets = {}
     for i, text in rows:
