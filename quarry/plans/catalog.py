@@ -25,12 +25,16 @@ from quarry.streaming import feed
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
+#: SQL that says the first rows of a query (by words) only, where recursion over all of them is too slow; tests compare those.
+FIRST_ROWS: dict[str, str] = {}
 WORD_SQL = r"regexp_extract_all(lower(coalesce(text, '')), '\p{L}+')"
 
 
-def query(sql: str | None = None, name: str | None = None):
+def query(sql: str | None = None, name: str | None = None, first: str | None = None):
     def add(f: Query) -> Query:
         QUERIES[name or f.__name__] = f
+        if first is not None:
+            FIRST_ROWS[name or f.__name__] = first
         if sql is not None:
             ORACLES[name or f.__name__] = sql
         return f
@@ -277,14 +281,13 @@ def maxent_r3_counts(spark, sf_dir):
     return estimate(candidates(ix, q, 3), ix.totals, 3).select(spelled(), r4(F.col("est")[0]).alias("est"))
 
 
-@query(f"WITH RECURSIVE {sql_three()}, few AS (SELECT * FROM cand ORDER BY u, v LIMIT 2000), {sql_bisect('few', 'q, u, v')} SELECT concat_ws(' ', q, u, v) AS words, round(t + 1e-9, 4) AS est FROM est")
+@query(ORACLES["maxent_r3_counts"], first=f"WITH RECURSIVE {sql_three()}, few AS (SELECT * FROM cand ORDER BY u, v LIMIT 2000), {sql_bisect('few', 'q, u, v')} SELECT concat_ws(' ', q, u, v) AS words, round(t + 1e-9, 4) AS est FROM est")
 def maxent_r3_column(spark, sf_dir):
     """The estimate as one column expression, without workers."""
     s = Setup(spark, sf_dir)
     q = s.query()
     ix = s.index(q)
-    few = candidates(ix, q, 3).orderBy("words").limit(2000)
-    return few.select(spelled(), r4(bisect_column(float(ix.totals[0]), F.col("c1"), F.col("c2"))).alias("est"))
+    return candidates(ix, q, 3).select(spelled(), r4(bisect_column(float(ix.totals[0]), F.col("c1"), F.col("c2"))).alias("est"))
 
 
 def _ipf_sql(r: int, source: str, names: list[str], sweeps: int) -> str:
@@ -302,13 +305,12 @@ def _ipf_sql(r: int, source: str, names: list[str], sweeps: int) -> str:
 SELECT words, round(p{system.n - 1} + 1e-9, 4) AS est FROM fit WHERE k = {system.m * sweeps}"""
 
 
-@query(f"WITH RECURSIVE {sql_three()}, few AS (SELECT concat_ws(' ', q, u, v) AS words, n, a, b, c, ab, ac, bc FROM cand ORDER BY u, v LIMIT 200), {_ipf_sql(3, 'few', ['n', 'a', 'b', 'c', 'ab', 'ac', 'bc'], 60)}")
+@query(first=f"WITH RECURSIVE {sql_three()}, few AS (SELECT concat_ws(' ', q, u, v) AS words, n, a, b, c, ab, ac, bc FROM cand ORDER BY u, v LIMIT 200), {_ipf_sql(3, 'few', ['n', 'a', 'b', 'c', 'ab', 'ac', 'bc'], 60)}")
 def ipf_r3(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
     ix = s.index(q)
-    few = candidates(ix, q, 3).orderBy("words").limit(200)
-    return estimate_fixed(few, ix.totals, 3, 60).select(spelled(), r4("est").alias("est"))
+    return estimate_fixed(candidates(ix, q, 3), ix.totals, 3, 60).select(spelled(), r4("est").alias("est"))
 
 
 _four = """x AS (SELECT word FROM q WHERE place = 1), y AS (SELECT word FROM q WHERE place = 2),
@@ -318,13 +320,12 @@ few AS (SELECT concat_ws(' ', (SELECT word FROM x), (SELECT word FROM y), u.v, v
  FROM m u JOIN pair l ON l.wi = u.v JOIN m v ON l.wj = v.v CROSS JOIN total ORDER BY u.v, v.v LIMIT 200)"""
 
 
-@query(f"WITH RECURSIVE {sql_index(together=True)}, {_four}, {_ipf_sql(4, 'few', ['n', 'a', 'b', 'c', 'd', 'ab', 'ac', 'ad', 'bc', 'bd', 'cd'], 40)}")
+@query(first=f"WITH RECURSIVE {sql_index(together=True)}, {_four}, {_ipf_sql(4, 'few', ['n', 'a', 'b', 'c', 'd', 'ab', 'ac', 'ad', 'bc', 'bd', 'cd'], 40)}")
 def maxent_r4_counts(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query(together=True)
     ix = s.index(q)
-    few = candidates(ix, q, 4).orderBy("words").limit(200)
-    return estimate_fixed(few, ix.totals, 4, 40).select(spelled(), r4("est").alias("est"))
+    return estimate_fixed(candidates(ix, q, 4), ix.totals, 4, 40).select(spelled(), r4("est").alias("est"))
 
 
 @query(f"WITH RECURSIVE {sql_three()} SELECT concat_ws(' ', q, u, v) AS words, greatest(0, ab + ac - a, ab + bc - b, ac + bc - c)::DOUBLE AS lo, greatest(least(ab, ac, bc, n - a - b - c + ab + ac + bc), greatest(0, ab + ac - a, ab + bc - b, ac + bc - c))::DOUBLE AS hi FROM cand")
