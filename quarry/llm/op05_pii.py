@@ -6,10 +6,13 @@ from its at-signs, addresses from the starts of runs of digits.
 The method for further spans: generators of high recall propose overlapping candidates (assigned credentials, long mixed
 tokens, telephone-like and identity-like digit groups, bank accounts, spelled-out e-mail). Gradient-boosted trees score each
 candidate from its format and context. Scores are calibrated by a logistic fit on examples held out from the boosting, and
-each kind's threshold is the lowest that keeps a wanted precision there. Accepted candidates are taken best first, and one
-that overlaps a base span or a better candidate is dropped. There are no labelled spans in the corpus, so the trees are
-fitted on examples made from a fixed seed: formats of each kind and look-alikes (prices, dates, versions, plain hashes,
-part numbers) among invented words.
+each kind's threshold is the lowest that keeps a wanted precision on a third set. Accepted candidates are taken best first
+(ties: the earlier one), and one that overlaps a base span or a better candidate is dropped. There are no labelled spans in
+the corpus, so the trees are fitted on examples made from a fixed seed: formats of each kind, some without a word that speaks
+for them, and look-alikes (prices, dates, versions, hashes of commits and files, part numbers, names with separators), some
+beside such a word. So the two overlap, and the thresholds give up the candidates that can't be told apart.
+
+Time is linear in a text's length, for the generators as well.
 """
 
 from __future__ import annotations
@@ -18,6 +21,7 @@ import hashlib
 import math
 import random
 import re
+from bisect import bisect_left
 from collections import Counter
 from dataclasses import dataclass
 from functools import lru_cache
@@ -73,13 +77,13 @@ def base_spans(text: str) -> dict[str, list[tuple[int, int]]]:
     return out
 
 
-#: Generators by kind; each is meant to miss nothing of its kind and to propose much besides.
+#: Generators by kind; each is meant to miss nothing of its kind and to propose much besides. Spelled-out mail is found from its
+#: bracketed "at".
 GENERATORS = {
     "secret": (re.compile(r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{16,}"),),
     "contact": (re.compile(r"(?<![0-9+(])\(?[0-9]{2,4}\)?[ ./-][0-9][0-9 ./-]{4,12}[0-9](?![0-9])"),),
     "identity": (re.compile(r"(?<![0-9-])[0-9]{3}[- ][0-9]{2}[- ][0-9]{4}(?![0-9-])"),),
     "account": (re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"),),
-    "spelled": (re.compile(r"[A-Za-z0-9._-]+ ?[\[(] ?at ?[\])] ?[A-Za-z0-9-]+(?: ?[\[(] ?dot ?[\])] ?[A-Za-z0-9-]+|\.[A-Za-z0-9-]+)+"),),
 }
 
 #: Words before a span that speak for a kind (fixed values of this module).
@@ -90,18 +94,25 @@ CUES = {
     "account": ("iban", "account", "bank", "konto", "compte", "cuenta"),
     "spelled": ("mail", "email", "contact", "write", "reach"),
 }
+_AT = re.compile(r" ?[\[(] ?at ?[\])] ?([A-Za-z0-9-]+(?: ?[\[(] ?dot ?[\])] ?[A-Za-z0-9-]+|\.[A-Za-z0-9-]+)+)")
+_NAME = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._-")
 _WORD = re.compile(r"[A-Za-z]+")
 _DIGIT = re.compile(r"[0-9]")
 
 
 def candidates(text: str) -> list[tuple[str, int, int]]:
     """Overlapping proposals (kind, start, end)."""
-    out = []
-    if _DIGIT.search(text):
-        for kind in ("secret", "contact", "identity", "account"):
-            out += [(kind, *m.span()) for rule in GENERATORS[kind] for m in rule.finditer(text)]
+    kinds = ("secret", "contact", "identity", "account") if _DIGIT.search(text) else ("secret",)
+    out = [(kind, *m.span()) for kind in kinds for rule in GENERATORS[kind] for m in rule.finditer(text)]
     if "at" in text and ("(" in text or "[" in text):
-        out += [("spelled", *m.span()) for rule in GENERATORS["spelled"] for m in rule.finditer(text)]
+        end = 0
+        for m in _AT.finditer(text):
+            start = m.start()
+            while start > end and text[start - 1] in _NAME:  # what lies between two of them is passed over once
+                start -= 1
+            if start < m.start():
+                out.append(("spelled", start, m.end()))
+            end = m.end()
     return out
 
 
@@ -214,28 +225,33 @@ def made_examples(seed: int, n: int) -> list[tuple[str, str, int, int, int]]:
         return flat if r.random() < 0.5 else " ".join(flat[i : i + 4] for i in range(0, len(flat), 4))
 
     cued = lambda kind: r.choice(CUES[kind])
+    maybe = lambda kind, p: f"{cued(kind)} " if r.random() < p else ""
     good = (
         lambda: ("secret", f'{cued("secret")} = "', r.choice((hexes, mixed))(r.choice((16, 20, 24, 32, 40, 64))), '"'),
-        lambda: ("secret", f"{cued('secret')}: ", mixed(r.randint(20, 48)), ""),
+        lambda: ("secret", f"{cued('secret')}{r.choice((': ', '=', ' '))}", mixed(r.randint(20, 48)), ""),
+        lambda: ("secret", maybe("secret", 0.5), r.choice((hexes, mixed))(r.choice((24, 32, 40))), ""),
         lambda: ("contact", f"{cued('contact')} ", f"({digit(3)}) {digit(3)}-{digit(4)}", ""),
-        lambda: ("contact", f"{cued('contact')}: ", f"{digit(3)}-{digit(3)}-{digit(4)}", ""),
-        lambda: ("identity", f"{cued('identity')} ", f"{digit(3)}-{digit(2)}-{digit(4)}", ""),
+        lambda: ("contact", maybe("contact", 0.6), f"{digit(3)}{r.choice('-. ')}{digit(3)}{r.choice('-. ')}{digit(4)}", ""),
+        lambda: ("identity", maybe("identity", 0.7), f"{digit(3)}{r.choice('--- ')}{digit(2)}-{digit(4)}", ""),
         lambda: ("account", r.choice((f"{cued('account')} ", "")), iban(), ""),
         lambda: ("spelled", r.choice(("", f"{cued('spelled')} ")), f"{letters(6)} {r.choice(('[at]', '(at)'))} {letters(6)} {r.choice(('[dot]', '(dot)'))} com", ""),
+        lambda: ("spelled", maybe("spelled", 0.5), f"{letters(r.randint(3, 9))} {r.choice(('[at]', '(at)'))} {letters(5)}.{r.choice(('com', 'org', 'net'))}", ""),
     )
     bad = (
-        lambda: ("secret", "", letters(r.randint(16, 60)), ""),
-        lambda: ("secret", "", letters(8) + "-" + letters(9) + digit(2), ""),
-        lambda: ("secret", r.choice(("", "sha ", "commit ")), r.choice((hexes, mixed))(r.choice((20, 40, 64))), ""),
+        lambda: ("secret", maybe("secret", 0.1), letters(r.randint(16, 60)), ""),
+        lambda: ("secret", maybe("secret", 0.2), "-".join(letters(r.randint(3, 9)) for _ in range(r.randint(3, 5))) + digit(r.randint(0, 2)), ""),
+        lambda: ("secret", r.choice(("", "sha ", "commit ", "md5: ", maybe("secret", 0.2))), r.choice((hexes, mixed))(r.choice((20, 32, 40, 64))), ""),
         lambda: ("secret", "", digit(r.randint(16, 24)), ""),
         lambda: ("secret", "", letters(2) + "=" * r.randint(16, 40), ""),
+        lambda: ("secret", "", "/".join(letters(r.randint(2, 8)) for _ in range(r.randint(4, 7))), ""),
         lambda: ("contact", "", f"{r.randint(1900, 2030)}-{r.randint(1, 12):02d}-{r.randint(1, 28):02d} {r.randint(10, 23)}", ""),
-        lambda: ("contact", r.choice(("", "$")), f"{digit(3)} {digit(3)} {digit(3)}", r.choice((" EUR", "%", ""))),
-        lambda: ("contact", "", f"{digit(4)} {digit(4)} {digit(4)}", ""),
+        lambda: ("contact", r.choice(("", "$", maybe("contact", 0.2))), f"{digit(3)} {digit(3)} {digit(3)}", r.choice((" EUR", "%", ""))),
+        lambda: ("contact", maybe("contact", 0.1), f"{digit(r.choice((3, 4)))}{r.choice(' .-')}{digit(4)}{r.choice(' .-')}{digit(4)}", ""),
+        lambda: ("contact", r.choice(("part ", "order ", "")), f"{digit(3)}-{digit(3)}-{digit(4)}", ""),
         lambda: ("identity", "", f"{digit(3)} {digit(2)} {digit(4)}", ""),
-        lambda: ("identity", r.choice(("part ", "no ")), f"{digit(3)}-{digit(2)}-{digit(4)}", ""),
-        lambda: ("account", "", f"{r.choice(('AB', 'XY', 'DE', 'ISO'[:2]))}{digit(2)} {mixed(4).upper()} {mixed(4).upper()} {digit(4)}", ""),
-        lambda: ("spelled", "", f"{letters(4)} (at) {letters(4)}.{letters(7)}", ""),
+        lambda: ("identity", r.choice(("part ", "no ", "order ", maybe("identity", 0.2))), f"{digit(3)}-{digit(2)}-{digit(4)}", ""),
+        lambda: ("account", maybe("account", 0.2), f"{r.choice(('AB', 'XY', 'DE', 'ISO'[:2]))}{digit(2)} {mixed(4).upper()} {mixed(4).upper()} {digit(4)}", ""),
+        lambda: ("spelled", maybe("spelled", 0.1), f"{letters(4)} (at) {letters(4)}.{letters(r.randint(3, 7))}", ""),
     )
     out = []
     while len(out) < n:
@@ -250,13 +266,14 @@ def made_examples(seed: int, n: int) -> list[tuple[str, str, int, int, int]]:
 
 
 @lru_cache(maxsize=2)
-def span_model(seed: int = 7, n: int = 6_000, precision: float = 0.99) -> SpanModel:
-    """Boost on two thirds of the made examples, calibrate and set thresholds on the rest."""
+def span_model(seed: int = 7, n: int = 10_000, precision: float = 0.95) -> SpanModel:
+    """Boost on three fifths of the made examples, calibrate on the fourth and set thresholds on the last."""
     rows = made_examples(seed, n)
     x = np.array([features(text, kind, a, b) for text, kind, a, b, _ in rows])
     y = np.array([row[-1] for row in rows], float)
-    held = np.arange(len(rows)) % 3 == 0
-    trees = BoostedTrees().fit(x[~held], y[~held])
+    part = np.arange(len(rows)) % 5
+    held, last = part == 3, part == 4
+    trees = BoostedTrees().fit(x[part < 3], y[part < 3])
     raw = trees.raw(x[held])
     slope, shift = 1.0, 0.0
     for _ in range(50):  # Newton steps of the two-parameter logistic fit
@@ -266,16 +283,27 @@ def span_model(seed: int = 7, n: int = 6_000, precision: float = 0.99) -> SpanMo
         curve = np.array([[(w * raw * raw).sum() + 0.01, (w * raw).sum()], [(w * raw).sum(), w.sum() + 1e-6]])
         slope, shift = np.array([slope, shift]) + np.linalg.solve(curve, gradient)
     model = SpanModel(trees, float(slope), float(shift), {})
-    p, kinds = model.scores(x[held]), x[held][:, 0].astype(int)
+    p, kinds = model.scores(x[last]), x[last][:, 0].astype(int)
     for number, kind in enumerate(MORE_KINDS):
         mine = kinds == number
-        order = np.argsort(-p[mine])
-        right = np.cumsum(y[held][mine][order]) / np.arange(1, mine.sum() + 1)
+        order = np.argsort(-p[mine], kind="stable")
+        right = np.cumsum(y[last][mine][order]) / np.arange(1, mine.sum() + 1)
         keep = np.flatnonzero(right >= precision)
-        model.thresholds[kind] = max(0.5, float(p[mine][order][keep[-1]])) if len(keep) else 1.1
+        model.thresholds[kind] = float(p[mine][order][keep[-1]]) if len(keep) else 1.1
     return model
 
 
+def apart(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Sorted spans without overlap that cover the same places."""
+    out: list[tuple[int, int]] = []
+    for a, b in sorted(spans):
+        if out and a < out[-1][1]:
+            out[-1] = (out[-1][0], max(b, out[-1][1]))
+        else:
+            out.append((a, b))
+    return out
+
+
 def find_spans(texts: list[str], model: SpanModel) -> list[tuple[dict[str, list[tuple[int, int]]], list[tuple[str, int, int]]]]:
     """For each text its base spans and all its spans (base kinds, then further kinds; by start within a kind)."""
     based = [base_spans(text) for text in texts]
@@ -286,9 +314,12 @@ def find_spans(texts: list[str], model: SpanModel) -> list[tuple[dict[str, list[
         best_first = sorted(((-p[k], i, c) for k, (i, c) in enumerate(proposed) if p[k] >= model.thresholds[c[0]]), key=lambda t: (t[0], t[1], t[2][1], t[2][2], t[2][0]))
         taken: dict[int, list[tuple[int, int]]] = {}
         for _, i, (kind, a, b) in best_first:
-            spans = taken.setdefault(i, [s for k in BASE_KINDS for s in based[i][k]])
-            if all(b <= s or a >= e for s, e in spans):
-                spans.append((a, b))
+            if i not in taken:
+                taken[i] = apart([s for k in BASE_KINDS for s in based[i][k]])
+            spans = taken[i]
+            at = bisect_left(spans, (a, b))
+            if (at == len(spans) or b <= spans[at][0]) and (at == 0 or spans[at - 1][1] <= a):
+                spans.insert(at, (a, b))
                 chosen[i].append((kind, a, b))
     out = []
     for base, more in zip(based, chosen, strict=True):
@@ -313,8 +344,8 @@ def spelled(spans) -> str:
 
 
 def scan(docs: DataFrame, redacted: bool = False) -> DataFrame:
-    """(doc_id, counts of base kinds, base_sha256, spans, n_more[, text redacted]) for every row; null and empty texts have
-    no spans; repeated rows stay."""
+    """(doc_id, counts of base kinds, base_sha256, spans, n_more, n_spans[, text redacted]) for every row; null and empty texts
+    have no spans; repeated rows stay. An empty table gives none."""
     common.small_batches(docs.sparkSession)
     model = span_model()
 
@@ -326,13 +357,14 @@ def scan(docs: DataFrame, redacted: bool = False) -> DataFrame:
             out["base_sha256"] = [hashlib.sha256(spelled((k, *s) for k in BASE_KINDS for s in base[k]).encode()).hexdigest() for base, _ in found]
             out["spans"] = [spelled(every) for _, every in found]
             out["n_more"] = [len(every) - sum(map(len, base.values())) for base, every in found]
+            out["n_spans"] = [len(every) for _, every in found]
             if redacted:
                 out["text"] = [redact(text, every) for text, (_, every) in zip(texts, found, strict=True)]
             return out
 
         return step
 
-    schema = "doc_id bigint," + "".join(f"n_{k} bigint," for k in BASE_KINDS) + "base_sha256 string,spans string,n_more bigint" + (",text string" if redacted else "")
+    schema = "doc_id bigint," + "".join(f"n_{k} bigint," for k in BASE_KINDS) + "base_sha256 string,spans string,n_more bigint,n_spans bigint" + (",text string" if redacted else "")
     return common.map_batches(docs.select(F.col("doc_id").cast("bigint"), common.text_column()), schema, make)
 
 
