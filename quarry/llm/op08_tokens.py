@@ -91,10 +91,12 @@ def piece_encoder(path: str, pattern: str) -> PieceEncoder:
 
 
 def write_store(docs: DataFrame, path: str, vocabulary: str, pattern: str, end_id: int = END_ID) -> None:
-    """Encode every whole text (null: empty), append end_id and write the store. Rows of one doc_id are ordered by the length of their texts."""
+    """Encode every whole text (null: empty), append end_id and write the store. Rows of one doc_id are
+    ordered by their texts: by length, then by a hash, then by the text itself; so the store is the same however rows arrive, but
+    for the cuts between its files. An empty table gives a store without rows."""
     common.small_batches(docs.sparkSession)
-    rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), common.text_column().alias("text")).withColumn("tie", F.octet_length("text"))
-    rows = rows.repartitionByRange("doc_id", "tie").sortWithinPartitions("doc_id", "tie").select("doc_id", "text")
+    rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), common.text_column().alias("text")).withColumn("tie", F.octet_length("text")).withColumn("mark", F.xxhash64("text"))
+    rows = rows.repartitionByRange("doc_id", "tie", "mark").sortWithinPartitions("doc_id", "tie", "mark", "text").select("doc_id", "text")
 
     def make():
         encoder = piece_encoder(vocabulary, pattern)
