@@ -9,7 +9,9 @@ from __future__ import annotations
 
 import re
 import sys
+from collections.abc import Iterator
 from functools import lru_cache
+from itertools import islice
 
 import regex
 
@@ -17,26 +19,38 @@ import regex
 WHITE = "\t\n\x0b\x0c\r \x85\xa0                　"
 
 
-@lru_cache(maxsize=4)
-def splitter(pattern: str):
-    """A function from text to the list of pieces of ``pattern``."""
-    white = "".join(map(re.escape, WHITE))
-    exact = regex.compile(pattern.replace(r"[^\s", rf"[^{white}").replace(r"(?!\S)", rf"(?![^{white}])").replace(r"\s", f"[{white}]"))
-    fast = re.compile(_letters_first(pattern).replace(r"[^\s\p{L}\p{N}]", r"(?:[^\w\s]|_)").replace(r"\p{L}", r"[^\W\d_]").replace(r"\p{N}", r"\d"))
-    odd = _disputed()
-    narrow = re.compile("[" + "".join(re.escape(c) for c in sorted(odd) if c < "\u0100") + "]").search
-
-    def plain(text: str) -> bool:
+class Splitter:
+    """Called with a text: the list of its pieces. ``parts`` gives them in lists of bounded length."""
+
+    def __init__(self, pattern: str):
+        white = "".join(map(re.escape, WHITE))
+        self.exact = regex.compile(pattern.replace(r"[^\s", rf"[^{white}").replace(r"(?!\S)", rf"(?![^{white}])").replace(r"\s", f"[{white}]"))
+        self.fast = re.compile(_letters_first(pattern).replace(r"[^\s\p{L}\p{N}]", r"(?:[^\w\s]|_)").replace(r"\p{L}", r"[^\W\d_]").replace(r"\p{N}", r"\d"))
+        self.odd = _disputed()
+        self.narrow = re.compile("[" + "".join(re.escape(c) for c in sorted(self.odd) if c < "\u0100") + "]").search
+
+    def _rule(self, text: str):
         try:
             text.encode("latin-1")
         except UnicodeEncodeError:
-            return odd.isdisjoint(set(text))
-        return narrow(text) is None
+            return self.fast if self.odd.isdisjoint(set(text)) else self.exact
+        return self.fast if self.narrow(text) is None else self.exact
 
-    def split(text: str) -> list[str]:
-        return fast.findall(text) if plain(text) else exact.findall(text)
+    def __call__(self, text: str) -> list[str]:
+        return self._rule(text).findall(text)
 
-    return split
+    def parts(self, text: str, most: int) -> Iterator[list[str]]:
+        if len(text) <= most:
+            yield self(text)
+            return
+        found = self._rule(text).finditer(text)
+        while pieces := [m[0] for m in islice(found, most)]:
+            yield pieces
+
+
+@lru_cache(maxsize=4)
+def splitter(pattern: str) -> Splitter:
+    return Splitter(pattern)
 
 
 def _letters_first(pattern: str) -> str:
