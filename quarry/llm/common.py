@@ -2,15 +2,20 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import re
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from quarry.sources.scratch import scratch_root
+
 #: Rows and bytes per Arrow batch handed to Python workers; texts may be long, so bytes bound them.
 ARROW_ROWS, ARROW_BYTES = 10_000, 4 << 20
 
@@ -27,28 +32,27 @@ def only_cache(key, make: Callable[[], object]):
     """The process's one large cache: made when first asked for by key, kept between tasks, and let go when another operator
     asks for its own, so that a worker that serves many operators holds one memo at a time."""
     if key not in _held:
-        _held.clear()
+        if _held:
+            _held.clear()
+            _give_back()
         _held[key] = make()
     return _held[key]
 
 
+def _give_back() -> None:
+    """Hand memory that is no longer used back to the system, as far as the allocators can."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only some C libraries have it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def small_batches(spark: SparkSession) -> None:
     """Keep Arrow batches short: a batch of whole texts must fit a worker's memory."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(ARROW_ROWS))
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(ARROW_BYTES))
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The shared folder named by spark.checkpoint.dir; a temporary one only where that is unset (tests)."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = getattr(spark, "_quarry_scratch", None)
-        if root is None:
-            root = "file://" + tempfile.mkdtemp(prefix="quarry-")
-            spark._quarry_scratch = root
-    return root.rstrip("/")
-
-
 def staged(df: DataFrame, tag: str, **options: str) -> DataFrame:
     """Write df to the shared scratch folder and read it back: cuts lineage and survives lost executors."""
     return df.sparkSession.read.schema(df.schema).parquet(stage_path(df, tag, **options))
@@ -118,6 +122,12 @@ def without(df: DataFrame, dropped: DataFrame, key: str = "doc_id", bound: int =
     return df.join(F.broadcast(dropped) if few else dropped, F.col(key).cast("bigint") == F.col("_gone"), "left_anti")
 
 
+def int_lists(parts: list[np.ndarray]) -> pa.ListArray:
+    """Arrays of numbers as one column of lists of 32-bit integers."""
+    ends = np.cumsum([0, *map(len, parts)]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.uint32), *parts]).astype(np.int32)))
+
+
 def as_array(values, kind: pa.DataType) -> pa.Array:
     if isinstance(values, pa.Array):
         return values if values.type == kind else values.cast(kind)
