@@ -8,7 +8,6 @@ from __future__ import annotations
 
 import hashlib
 
-import numpy as np
 import pyarrow as pa
 from quarry import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
@@ -48,11 +47,9 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
         own = op03_bpe.codec(path, pattern)
 
         def step(batch: pa.RecordBatch) -> dict:
-            ids = [own.encode_array(text) for text in batch.column(3).to_pylist()]
+            ids = own.encode_arrays(batch.column(3).to_pylist())
             digest = [hashlib.sha256(own.decode(x.tolist()).encode("utf-8", "surrogatepass")).hexdigest() for x in ids]
-            lengths = list(map(len, ids))
-            lists = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *lengths]).astype(np.int32)), pa.array(np.concatenate(ids).astype(np.int32)))
-            return {"doc_id": batch.column(0), "lang": batch.column(1), "source": batch.column(2), "n_tokens": lengths, "ids": lists, "text_sha256": digest}
+            return {"doc_id": batch.column(0), "lang": batch.column(1), "source": batch.column(2), "n_tokens": list(map(len, ids)), "ids": common.int_lists(ids), "text_sha256": digest}
 
         return step
 
