@@ -78,6 +78,30 @@ def frechet(n, singles: Sequence, pairs: Sequence, least=F.least, greatest=F.gre
     return low, greatest(least(*highs) if len(highs) > 1 else highs[0], low)
 
 
+def average_bounds_columns(lows: list[Column], highs: list[Column], domain: Sequence[float]) -> tuple[Column, Column]:
+    """Bounds of the average from intervals of the counts, as columns: ends of the weighted sum over ends of the plain one."""
+    sums = [_sum(parts) for parts in (lows, highs)]
+    top = _sum([F.greatest(F.lit(float(s)) * lo, F.lit(float(s)) * hi) for s, lo, hi in zip(domain, lows, highs, strict=True)])
+    bottom = _sum([F.least(F.lit(float(s)) * lo, F.lit(float(s)) * hi) for s, lo, hi in zip(domain, lows, highs, strict=True)])
+    least, most = float(min(domain)), float(max(domain))
+    clip = lambda x: F.greatest(F.lit(least), F.least(F.lit(most), x))
+    corners = [x / F.nullif(y, F.lit(0.0)) for x in (bottom, top) for y in sums]
+    known = sums[0] > 0
+    return F.when(known, clip(F.least(*corners))).otherwise(least), F.when(known, clip(F.greatest(*corners))).otherwise(most)
+
+
+def variance_bounds_columns(lows: list[Column], highs: list[Column], domain: Sequence[float]) -> tuple[Column, Column]:
+    """Bounds of the variance as columns: those of the second moment less those of the squared average, about the domain's middle."""
+    middle, spread = (min(domain) + max(domain)) / 2, (max(domain) - min(domain)) ** 2 / 4
+    moved = [s - middle for s in domain]
+    square_low, square_high = average_bounds_columns(lows, highs, [s * s for s in moved])
+    low, high = average_bounds_columns(lows, highs, moved)
+    most = F.greatest(low * low, high * high)
+    least = F.when((low <= 0) & (high >= 0), F.lit(0.0)).otherwise(F.least(low * low, high * high))
+    clip = lambda x: F.greatest(F.lit(0.0), F.least(F.lit(float(spread)), x))
+    return clip(square_low - most), clip(square_high - least)
+
+
 def frechet_batch(n: np.ndarray, singles: np.ndarray, pairs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     many = lambda f: lambda *xs: f.reduce(xs)
     return frechet(np.asarray(n, float), list(np.asarray(singles, float).T), list(np.asarray(pairs, float).T), many(np.minimum), many(np.maximum), np.zeros(len(singles)))

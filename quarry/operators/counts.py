@@ -13,6 +13,8 @@ from quarry.collection import Collection
 
 #: Rows of a vocabulary up to which it is broadcast; more are joined by a shuffle.
 BROADCAST_WORDS = 1_000_000
+#: Words of a vocabulary up to which a unit's own array is filtered in its row, without rows for its words and their regrouping.
+ROW_WORDS = 2_000
 
 
 def _vector(coll: Collection) -> Column:
@@ -38,11 +40,16 @@ def vocabulary(unigrams: DataFrame, n: int, min_df: int = 1, min_df_ratio: float
 
 
 def restricted(coll: Collection, vocab: DataFrame, most: int | None = None) -> DataFrame:
-    """(unit_id, rating, terms array<struct<word, df>>) with only the vocabulary's words, sorted by word. The vocabulary is
-    broadcast only if a count finds it small; otherwise both sides are shuffled."""
-    small = vocab.limit(BROADCAST_WORDS + 1).count() <= BROADCAST_WORDS
-    kept = coll.postings().join(F.broadcast(vocab) if small else vocab, "word")
-    grouped = kept.groupBy("unit_id").agg(F.first("rating").alias("rating"), F.collect_list(F.struct("word", "df")).alias("terms"))
+    """(unit_id, rating, terms array<struct<word, df>>) with only the vocabulary's words, sorted by word. A small
+    vocabulary goes to the rows, a larger one is joined: by a broadcast if a count finds it bounded, else both sides are shuffled."""
+    size = vocab.limit(BROADCAST_WORDS + 1).count()
+    if size <= ROW_WORDS:
+        book = vocab.agg(F.collect_list("word").alias("known"), F.map_from_arrays(F.collect_list("word"), F.collect_list("df")).alias("dfs"))
+        rows = coll.sets.crossJoin(F.broadcast(book))  # one row of at most ROW_WORDS words
+        grouped = rows.select("unit_id", "rating", F.transform(F.array_intersect("words", "known"), lambda w: F.struct(w.alias("word"), F.element_at("dfs", w).alias("df"))).alias("terms")).where(F.size("terms") > 0)
+    else:
+        kept = coll.postings().join(F.broadcast(vocab) if size <= BROADCAST_WORDS else vocab, "word")
+        grouped = kept.groupBy("unit_id").agg(F.first("rating").alias("rating"), F.collect_list(F.struct("word", "df")).alias("terms"))
     if most is not None:  # an option of the caller: the rarest words of very large units
         grouped = grouped.withColumn("terms", F.slice(F.array_sort("terms", lambda a, b: F.when(a.df < b.df, -1).when(a.df > b.df, 1).when(a.word < b.word, -1).otherwise(1)), 1, most))
     return grouped.withColumn("terms", F.array_sort("terms"))
@@ -58,13 +65,13 @@ def _pairs_of(rows: DataFrame, early_ratio: float | None) -> DataFrame:
     return left.select("rating", F.col("a.word").alias("wi"), F.explode(rest).alias("b")).select("rating", "wi", F.col("b.word").alias("wj"))
 
 
-def pair_counts(coll: Collection, vocab: DataFrame, early_ratio: float | None = None, most: int | None = None, self_pairs: bool = True) -> DataFrame:
-    """(wi, wj, cnt, by_rating) over the vocabulary. early_ratio drops pairs that a later prune_pairs with that ratio must drop,
+def pair_counts(coll: Collection, vocab: DataFrame, early_ratio: float | None = None, most: int | None = None, self_pairs: bool = True, unigrams: DataFrame | None = None) -> DataFrame:
+    """(wi, wj, cnt, by_rating) over the vocabulary. unigrams: the collection's, if they are known. early_ratio drops pairs that a later prune_pairs with that ratio must drop,
     before they are shuffled."""
     pairs = _pairs_of(restricted(coll, vocab, most), early_ratio).groupBy("wi", "wj").agg(*coll.counts()).select("wi", "wj", "cnt", _vector(coll))
     if not self_pairs:
         return pairs
-    own = unigram_counts(coll).join(vocab.select("word"), "word", "left_semi").select(F.col("word").alias("wi"), F.col("word").alias("wj"), "cnt", "by_rating")
+    own = (unigram_counts(coll) if unigrams is None else unigrams).join(vocab.select("word"), "word", "left_semi").select(F.col("word").alias("wi"), F.col("word").alias("wj"), "cnt", "by_rating")
     return pairs.unionByName(own)
 
 

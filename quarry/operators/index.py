@@ -69,11 +69,18 @@ class PairIndex:
         return self.rows.agg(F.count_if(F.col("w") < F.col("v")).alias("pairs"), F.count_if(F.col("w") == F.col("v")).alias("words"))
 
 
-def build(coll: Collection, vocab: DataFrame, ratio: float | None = 0.05, min_count: int = 0) -> PairIndex:
-    """Index over a vocabulary, thinned by the ratio rule (none: all pairs)."""
-    pairs = pair_counts(coll, vocab, early_ratio=ratio)
+def file_bytes(spark: SparkSession, path: str) -> DataFrame:
+    """(files, bytes) of a stored index; contents are not read."""
+    files = spark.read.format("binaryFile").option("recursiveFileLookup", "true").option("pathGlobFilter", "*.parquet").load(f"{path}/rows")
+    return files.select("length").agg(F.count("*").alias("files"), F.sum("length").alias("bytes"))
+
+
+def build(coll: Collection, vocab: DataFrame, ratio: float | None = 0.05, min_count: int = 0, unigrams: DataFrame | None = None) -> PairIndex:
+    """Index over a vocabulary, thinned by the ratio rule (none: all pairs). unigrams: the collection's, if they are known."""
+    ones = unigram_counts(coll) if unigrams is None else unigrams
+    pairs = pair_counts(coll, vocab, early_ratio=ratio, unigrams=ones)
     if ratio is not None or min_count:
-        pairs = prune_pairs(pairs, unigram_counts(coll), ratio or 0.0, min_count)
+        pairs = prune_pairs(pairs, ones, ratio or 0.0, min_count)
     return PairIndex.of(pairs, coll.totals, coll.domain)
 
 
@@ -82,15 +89,16 @@ def around(coll: Collection, vocab: DataFrame, query: list[str], ratio: float |
     the rule are found in the units that hold a query word, and pairs are counted among them and the query only."""
     ones = unigram_counts(coll)
     vocab = vocab.unionByName(ones.where(F.col("word").isin(*query)).select("word", F.col("cnt").alias("df"))).distinct()
-    held = coll.postings().where(F.col("word").isin(*query)).select(F.col("word").alias("q"), "unit_id")
-    near = coll.postings().join(held, "unit_id").groupBy("q", "word").agg(F.count("*").alias("both"))
+    asked = F.array(*map(F.lit, query))
+    held = coll.sets.where(F.arrays_overlap("words", asked)).select(F.explode(F.array_intersect("words", asked)).alias("q"), "words")
+    near = held.select("q", F.explode("words").alias("word")).groupBy("q", "word").agg(F.count("*").alias("both"))
     sizes = vocab.select(F.col("word").alias("q"), F.col("df").alias("df_q"))
     near = near.join(F.broadcast(sizes.where(F.col("q").isin(*query))), "q").join(vocab, "word")
     if ratio is not None:
         near = near.where((F.col("both") > ratio * F.col("df_q")) & (F.col("both") > ratio * F.col("df")))
     near = near.where((F.col("both") >= min_count) | (F.col("q") == F.col("word"))).groupBy("word").agg(F.first("df").alias("df"), F.count("*").alias("met")).where((F.col("met") == len(query)) | F.col("word").isin(*query))
     near = near.select("word", "df")
-    pairs = pair_counts(coll, near, early_ratio=ratio)
+    pairs = pair_counts(coll, near, early_ratio=ratio, unigrams=ones)
     if ratio is not None or min_count:
         pairs = prune_pairs(pairs, ones, ratio or 0.0, min_count)
     return PairIndex.of(pairs, coll.totals, coll.domain)

@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 
 from quarry.functions import scores
 from quarry.maxent.cells import cells
-from quarry.maxent.ellipsoid import Intervals
+from quarry.maxent.ellipsoid import Intervals, interval_solve
+from quarry.maxent.ipf import ipf
 
 
 def dimensions(spark: SparkSession, sizes: tuple[int, ...] = (3, 4, 5)) -> DataFrame:
@@ -66,6 +67,18 @@ def solver_cost(r: int, count: int = 2_000, steps: int = 10, seed: int = 3) -> d
     return {"r": r, "start_us": (started - began) / 1e3 / count, "step_us": (ended - started) / 1e3 / max(int(state.steps.sum()), 1)}
 
 
+def convergence(r: int, count: int = 500, seed: int = 3, tol: float = 1e-6) -> dict[str, float]:
+    """Mean sweeps of iterative fitting and mean steps of the intervals until each stops at tol, the fit's mean distance from a
+    fit at 1e-12, and the mean width of the interval left."""
+    system = cells(r)
+    p = np.random.default_rng(seed).random((count, system.n))
+    c = (p / p.sum(1, keepdims=True)) @ system.A.T
+    fitted, sweeps, _ = ipf(c, system, tol=tol)
+    exact = ipf(c, system, tol=1e-12)[0][:, -1]
+    low, high, steps = interval_solve(c, system, tol=tol)
+    return {"r": r, "sweeps": float(np.mean(sweeps)), "steps": float(np.mean(steps)), "fit_error": float(np.abs(fitted[:, -1] - exact).mean()), "interval_width": float(np.mean(high - low))}
+
+
 def totals(stats: DataFrame) -> DataFrame:
     """A ranker's statistics over all tasks: candidates, pruned, solved, iterations, CPU milliseconds."""
     return stats.agg(F.sum("candidates").alias("candidates"), F.sum("pruned").alias("pruned"), F.sum("solved").alias("solved"), F.sum("iterations").alias("iterations"), (F.sum("cpu_ns") / 1e6).alias("cpu_ms"))

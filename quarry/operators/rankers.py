@@ -28,6 +28,7 @@ from quarry.maxent.segment import bisect
 from quarry.operators.exact import top, with_added
 from quarry.operators.index import PairIndex
 from quarry.operators.candidates import candidates
+from quarry.sources.scratch import staged
 from quarry.operators.solve import estimate_batch, flat_counts, frechet_columns, unpack
 
 DECIMALS = 6
@@ -193,16 +194,21 @@ def _pass(cands: DataFrame, task: Task, batch_fn, batch_rows: int, stats: bool)
     return flat_counts(cands).mapInArrow(run, STATS if stats else WINNERS)
 
 
-def seed_threshold(cands: DataFrame, task: Task, seeds: int) -> float | None:
-    """Score of the k-th best among the candidates that promise most: a bound for the k-th best of all. At most ``seeds`` rows
-    are solved."""
+def _promising(cands: DataFrame, task: Task, seeds: int) -> DataFrame:
+    """The candidates that promise most, at most ``seeds``, in one partition."""
     if task.measure == "surprise":
         low, high = frechet_columns(float(task.totals[0]), F.col("c1"), F.col("c2"), task.r)
         promise = scores.surprise(high if task.r > 2 else F.col("c2")[0][0], F.transform("c1", lambda v: v[0]), task.totals[0])
     else:
         promise = F.array_min(F.transform("c2", lambda v: v[0])).cast("double")
-    few = cands.withColumn("promise", promise).orderBy(F.col("promise").desc(), "words").limit(seeds)
-    rows = top(_pass(few.drop("promise").coalesce(1), task, direct_batch, 8192, False), task.k, task.direction).select("score").collect()  # k rows
+    return cands.withColumn("promise", promise).orderBy(F.col("promise").desc(), "words").limit(seeds).drop("promise").coalesce(1)
+
+
+def seed_threshold(cands: DataFrame, task: Task, seeds: int) -> float | None:
+    """Score of the k-th best among the candidates that promise most: a bound for the k-th best of all. At most ``seeds`` rows
+    are solved."""
+    few = _promising(cands, task, seeds)
+    rows = top(_pass(few, task, direct_batch, 8192, False), task.k, task.direction).select("score").collect()  # k rows
     if len(rows) < task.k:
         return None
     return float(min(row["score"] * task.sign for row in rows)) * task.sign
@@ -234,13 +240,18 @@ def rank(cands: DataFrame, task: Task, query: list[str], ranker: str = "direct",
 
 
 def rank_stats(cands: DataFrame, task: Task, ranker: str = "direct", batch_rows: int = 4096, seeds: int = 500, faithful: bool = False) -> DataFrame:
-    """A row for each task: candidates, pruned, iterations, solved in full, CPU nanoseconds in the solver."""
+    """A row for each task: candidates, pruned, iterations, solved in full, CPU nanoseconds in the solver. All candidates go to
+    the tasks, so that pruning by counts alone is paid for there; the seeds' work is a row of its own, whose candidates are not
+    counted again."""
     if ranker == "direct":
         return _pass(cands, task, direct_batch, batch_rows, True)
     if faithful:
         return _pass(cands.coalesce(1), _with(task, pre_bounds=False), bounded_batch, 1, True)
-    task, cands = _seeded(cands, task, seeds)
-    return _pass(cands, task, bounded_batch, batch_rows, True)
+    if not seeds or not task.pre_bounds:
+        return _pass(cands, task, bounded_batch, batch_rows, True)
+    cands = staged(cands, "candidates")
+    started = _pass(_promising(cands, task, seeds), task, direct_batch, 8192, True).select("partition", F.lit(0).cast("bigint").alias("candidates"), "pruned", "iterations", "solved", "cpu_ns")
+    return _pass(cands, _with(task, threshold=seed_threshold(cands, task, seeds)), bounded_batch, batch_rows, True).unionByName(started)
 
 
 def _with(task: Task, **changes) -> Task:
@@ -251,6 +262,7 @@ def _with(task: Task, **changes) -> Task:
 
 def _seeded(cands: DataFrame, task: Task, seeds: int) -> tuple[Task, DataFrame]:
     if seeds and task.pre_bounds:
+        cands = staged(cands, "candidates")  # two passes over them
         task = _with(task, threshold=seed_threshold(cands, task, seeds))
     return task, prune(cands, task)
 

@@ -91,6 +91,41 @@ def estimate(cands: DataFrame, totals: list[int], r: int, rated: bool = False, s
     return flat.select("words", nest("c1", r), nest("c2", r * (r - 1) // 2), "est", "iters")
 
 
+def with_triples(cands: DataFrame, triples: DataFrame, width: int) -> DataFrame:
+    """Adds c3 to candidates: a count vector for each three of their words, in lexicographic order of positions, from stored
+    counts (words sorted, cnt, by_rating); a three that never occurs counts 0."""
+    vector = F.concat(F.array("cnt"), F.coalesce("by_rating", F.array().cast("array<bigint>"))).alias("cv")
+    known = triples.select(F.array_join("words", " ").alias("name"), vector)
+    zero = F.array(*[F.lit(0)] * width).cast("array<bigint>")
+    places = F.transform("words", lambda w, i: i)
+    threes = F.flatten(F.transform(places, lambda i: F.flatten(F.transform(F.filter(places, lambda j: j > i), lambda j: F.transform(F.filter(places, lambda k: k > j), lambda k: F.array(i, j, k))))))
+    rows = cands.withColumn("key", F.array_join("words", " ")).select("*", F.posexplode(threes).alias("at", "three"))
+    rows = rows.withColumn("name", F.array_join(F.array_sort(F.transform("three", lambda i: F.element_at("words", i + 1))), " "))
+    found = rows.join(known, "name", "left").groupBy("key").agg(F.first("words").alias("words"), F.first("c1").alias("c1"), F.first("c2").alias("c2"), F.array_sort(F.collect_list(F.struct("at", F.coalesce("cv", zero).alias("cv")))).alias("c3"))
+    return found.select("words", "c1", "c2", F.transform("c3", lambda x: x.cv).alias("c3"))
+
+
+def estimate_known(cands: DataFrame, totals: list[int], r: int, tol: float = 1e-9) -> DataFrame:
+    """(words, est, iters) of candidates with stored counts of three words (c3), which are constraints like the others."""
+    width, system = len(totals), cells(r, 3)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            singles, pairs = unpack(batch, r, width)
+            threes = batch.column(batch.schema.get_field_index("c3")).flatten().to_numpy(zero_copy_only=False).astype(float).reshape(len(singles), -1, width)
+            c = np.concatenate([np.full((len(singles), 1), float(totals[0])), singles[:, :, 0], pairs[:, :, 0], threes[:, :, 0]], axis=1)
+            est, steps = np.zeros(len(c)), np.zeros(len(c), int)
+            rows = np.flatnonzero((c > 0).all(1))
+            if len(rows):
+                start = np.where(forced_zero(c[rows], system), 0.0, 1.0 / system.n)
+                p, steps[rows], _ = ipf(c[rows] / totals[0], system, tol=tol, start=start)
+                est[rows] = p[:, -1] * totals[0]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(est), pa.array(steps, pa.int32())], names=["words", "est", "iters"])
+
+    flat = cands.select("words", F.flatten("c1").alias("c1"), F.flatten("c2").alias("c2"), F.flatten("c3").alias("c3"))
+    return flat.mapInArrow(run, "words array<string>, est double, iters int")
+
+
 def frechet_columns(total: Column | float, c1: Column, c2: Column, r: int, at: int = 0) -> tuple[Column, Column]:
     """Bounds from counts alone as columns; ``at`` picks the place in the count vectors."""
     total = F.lit(float(total)) if not isinstance(total, Column) else total

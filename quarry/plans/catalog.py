@@ -184,14 +184,14 @@ def match_conjunctive(spark, sf_dir):
 def query_neighbours(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
-    return neighbours(s.index(q), q).select("word", F.col("with_query")[0][0].alias("cnt"))
+    return neighbours(s.index(), q).select("word", F.col("with_query")[0][0].alias("cnt"))
 
 
 @query(f"WITH {sql_index()} SELECT concat_ws(' ', s.q, s.v) AS words, a.cnt AS c_q, b.cnt AS c_v, s.cnt AS c_qv FROM side s JOIN one a ON a.word = s.q JOIN one b ON b.word = s.v")
 def candidates_r2(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
-    return candidates(s.index(q), q, 2).select(spelled(), F.col("c1")[0][0].alias("c_q"), F.col("c1")[1][0].alias("c_v"), F.col("c2")[0][0].alias("c_qv"))
+    return candidates(s.index(), q, 2).select(spelled(), F.col("c1")[0][0].alias("c_q"), F.col("c1")[1][0].alias("c_v"), F.col("c2")[0][0].alias("c_qv"))
 
 
 @query(f"WITH RECURSIVE {sql_three()} SELECT concat_ws(' ', q, u, v) AS words, a AS c_q, b AS c_u, c AS c_v, ab AS c_qu, ac AS c_qv, bc AS c_uv FROM cand")
@@ -199,14 +199,14 @@ def candidates_r3(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
     c1, c2 = (lambda i: F.col("c1")[i][0]), (lambda i: F.col("c2")[i][0])
-    return candidates(s.index(q), q, 3).select(spelled(), c1(0).alias("c_q"), c1(1).alias("c_u"), c1(2).alias("c_v"), c2(0).alias("c_qu"), c2(1).alias("c_qv"), c2(2).alias("c_uv"))
+    return candidates(s.index(), q, 3).select(spelled(), c1(0).alias("c_q"), c1(1).alias("c_u"), c1(2).alias("c_v"), c2(0).alias("c_qu"), c2(1).alias("c_qv"), c2(2).alias("c_uv"))
 
 
 @query(f"WITH {sql_index()}, first AS (SELECT q, v, round(s.cnt * CAST(n AS DOUBLE) / a.cnt / b.cnt, 6) AS score FROM side s JOIN one a ON a.word = s.q JOIN one b ON b.word = s.v, total ORDER BY score DESC, s.cnt DESC, v LIMIT 1) SELECT a.unit_id AS doc_id FROM first f JOIN post a ON a.word = f.q JOIN post b ON b.word = f.v AND a.unit_id = b.unit_id")
 def drilldown_step(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
-    walk = Drilldown(s.coll, s.index(q), q)
+    walk = Drilldown(s.coll, s.index(), q)
     walk.expand("surprise", 3)
     walk.drill(1)
     return walk.documents().select(F.col("unit_id").alias("doc_id"))
@@ -253,7 +253,7 @@ def _basket(measure_name: str, direction: str) -> Query:
     def run(spark, sf_dir):
         s = Setup(spark, sf_dir, baskets=True)
         q = s.query()
-        rows = expand(s.index(q, None, 0), q, measure_name, 10, direction, 2, min_support=5.0)
+        rows = expand(s.index(None, 0), q, measure_name, 10, direction, 2, min_support=5.0)
         return rows.select("rank", spelled(), r4(F.round("score", 6)).alias("score"), F.col("est").cast("bigint").alias("docs"))
 
     return run
@@ -277,7 +277,7 @@ def materialise_all_sizes(spark, sf_dir):
 def maxent_r3_counts(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
-    ix = s.index(q)
+    ix = s.index()
     return estimate(candidates(ix, q, 3), ix.totals, 3).select(spelled(), r4(F.col("est")[0]).alias("est"))
 
 
@@ -286,7 +286,7 @@ def maxent_r3_column(spark, sf_dir):
     """The estimate as one column expression, without workers."""
     s = Setup(spark, sf_dir)
     q = s.query()
-    ix = s.index(q)
+    ix = s.index()
     return candidates(ix, q, 3).select(spelled(), r4(bisect_column(float(ix.totals[0]), F.col("c1"), F.col("c2"))).alias("est"))
 
 
@@ -309,7 +309,7 @@ SELECT words, round(p{system.n - 1} + 1e-9, 4) AS est FROM fit WHERE k = {system
 def ipf_r3(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
-    ix = s.index(q)
+    ix = s.index()
     return estimate_fixed(candidates(ix, q, 3), ix.totals, 3, 60).select(spelled(), r4("est").alias("est"))
 
 
@@ -324,7 +324,7 @@ few AS (SELECT concat_ws(' ', (SELECT word FROM x), (SELECT word FROM y), u.v, v
 def maxent_r4_counts(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query(together=True)
-    ix = s.index(q)
+    ix = s.index()
     return estimate_fixed(candidates(ix, q, 4), ix.totals, 4, 40).select(spelled(), r4("est").alias("est"))
 
 
@@ -332,7 +332,7 @@ def maxent_r4_counts(spark, sf_dir):
 def frechet_bounds(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
-    ix = s.index(q)
+    ix = s.index()
     low, high = frechet_columns(float(ix.totals[0]), F.col("c1"), F.col("c2"), 3)
     return candidates(ix, q, 3).select(spelled(), low.alias("lo"), high.alias("hi"))
 
@@ -341,7 +341,7 @@ def frechet_bounds(spark, sf_dir):
 def independence_estimate(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
-    ix = s.index(q)
+    ix = s.index()
     return candidates(ix, q, 3).select(spelled(), F.round(scores.independent(F.transform("c1", lambda v: v[0]), ix.totals[0]), 6).alias("est"))
 
 
@@ -352,7 +352,7 @@ SELECT count(*) AS candidates, round(avg(abs(t - cnt)) + 1e-9, 4) AS mean_abs_er
 def estimate_error(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
-    ix = s.index(q)
+    ix = s.index()
     est = estimate(candidates(ix, q, 3), ix.totals, 3)
     truth = exact.expansion_counts(s.coll, s.vocab, q, 3)
     return measure.estimate_error(est, truth).select("candidates", *(r4(c).alias(c) for c in ("mean_abs_error", "mean_rel_error", "correlation")))
@@ -365,7 +365,7 @@ def _ranked(measure_name: str, direction: str, r: int, rated: int | None, ranker
     def run(spark, sf_dir):
         s = Setup(spark, sf_dir, rated)
         q = s.query()
-        rows = expand(s.index(q), q, measure_name, 10, direction, r, ranker, min_support=support)
+        rows = expand(s.index(), q, measure_name, 10, direction, r, ranker, min_support=support)
         return rows.select("rank", spelled(), r4(F.round("score", 6)).alias("score"), r4("est").alias("est"))
 
     return run
@@ -392,7 +392,7 @@ for _ranker in ("direct", "bounded"):
 def bounded_surprise_r4(spark, sf_dir):
     s = Setup(spark, sf_dir, band=(0.1, 0.3))
     q = s.query(together=True)
-    rows = expand(s.index(q), q, "surprise", 10, r=4, ranker="bounded")
+    rows = expand(s.index(), q, "surprise", 10, r=4, ranker="bounded")
     return rows.select("rank", spelled(), r4(F.round("score", 6)).alias("score"), r4("est").alias("est"))
 
 
@@ -401,7 +401,7 @@ def ranker_agreement(spark, sf_dir):
     """How many of the ten rows of the direct and the bounded ranker differ; none may."""
     s = Setup(spark, sf_dir, 3, band=(0.1, 0.3))
     q = s.query()
-    ix = s.index(q)
+    ix = s.index()
     out = None
     for measure_name, direction in (("avg", "max"), ("avg", "min"), ("surprise", "max"), ("var", "min")):
         a, b = (expand(ix, q, measure_name, 10, direction, 3, ranker).select("rank", "words", F.round("score", 5).alias("score")) for ranker in ("direct", "bounded"))
@@ -414,7 +414,7 @@ def ranker_agreement(spark, sf_dir):
 def rank_independent(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
-    ix = s.index(q)
+    ix = s.index()
     rows = baselines.rank_independent(candidates(ix, q, 3), ix.totals, q)
     return rows.select("rank", spelled(), r4("est").alias("est"))
 
@@ -424,7 +424,7 @@ SELECT concat_ws(' ', q, u, v) AS words, round(lo / n / a * n / b * n / c * n +
 def score_bounds_surprise(spark, sf_dir):
     s = Setup(spark, sf_dir)
     q = s.query()
-    ix = s.index(q)
+    ix = s.index()
     low, high = frechet_columns(float(ix.totals[0]), F.col("c1"), F.col("c2"), 3)
     one = F.transform("c1", lambda v: v[0])
     return candidates(ix, q, 3).select(spelled(), r4(scores.surprise(low, one, ix.totals[0])).alias("lo"), r4(scores.surprise(high, one, ix.totals[0])).alias("hi"))
@@ -435,7 +435,7 @@ def ranker_costs(spark, sf_dir):
     """Work of both rankers on the same candidates: pruned, solved, iterations, CPU."""
     s = Setup(spark, sf_dir, 3, band=(0.1, 0.3))
     q = s.query()
-    ix = s.index(q)
+    ix = s.index()
     cands = candidates(ix, q, 3)
     out = None
     for measure_name, direction in (("surprise", "max"), ("avg", "max"), ("avg", "min"), ("var", "min")):
@@ -531,7 +531,7 @@ t1 AS (SELECT v FROM x ORDER BY sur DESC, cnt DESC, v LIMIT 50), t2 AS (SELECT v
 def _two_rankings(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
     s = Setup(spark, sf_dir, 3)
     q = s.query()
-    ix = s.index(q)
+    ix = s.index()
     return tuple(expand(ix, q, m, 50, r=2, ranker="direct").select(F.col("added")[0].alias("word")) for m in ("surprise", "avg"))
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
@@ -10,12 +11,14 @@ from pyspark.sql import functions as F
 from quarry.collection import Collection
 from quarry.operators.counts import unigram_counts, vocabulary
 from quarry.operators.exact import match
-from quarry.operators.index import PairIndex, around
+from quarry.operators.index import PairIndex, build
 from quarry.sources import adapters
+from quarry.sources.scratch import kept, kept_path
 from quarry.sources.tables import load
 
 LOW, HIGH, RATIO, LEAST = 0.05, 0.3, 0.05, 5
 MIN_LEN = 3
+FOLDERS = 16
 
 
 class Setup:
@@ -23,6 +26,7 @@ class Setup:
 
     def __init__(self, spark: SparkSession, sf_dir: str, rated: int | None = None, baskets: bool = False, band: tuple[float, float] = (LOW, HIGH)):
         self.spark, self.sf_dir, self.band = spark, sf_dir, band
+        self.key = (sf_dir, rated, baskets)
         if baskets:
             self.coll = adapters.from_baskets(spark, sf_dir)
             self.band = (0.0, 1.0)
@@ -30,11 +34,12 @@ class Setup:
             self.coll = adapters.from_documents(spark, sf_dir, min_len=MIN_LEN)
             if rated:
                 self.coll = self.coll.rated(adapters.rate_by_source(load(spark, sf_dir, "documents"), rated), tuple(map(float, range(rated))))
+        self.coll = replace(self.coll, sets=kept(self.coll.sets, "sets", *self.key))  # texts are read and split once
         self.baskets = baskets
 
     @cached_property
     def unigrams(self) -> DataFrame:
-        return unigram_counts(self.coll)
+        return kept(unigram_counts(self.coll), "unigrams", *self.key)
 
     @cached_property
     def vocab(self) -> DataFrame:
@@ -50,8 +55,10 @@ class Setup:
             found += [row["word"] for row in held.groupBy("word").count().orderBy(F.col("count").desc(), "word").limit(1).collect()]
         return found
 
-    def index(self, query: list[str], ratio: float | None = RATIO, least: int = LEAST) -> PairIndex:
-        return around(self.coll, self.vocab, query, ratio, least).kept()
+    def index(self, ratio: float | None = RATIO, least: int = LEAST) -> PairIndex:
+        """The stored pair index over the vocabulary: built once, then read by the folders of a query's words."""
+        make = lambda path: build(self.coll, self.vocab, ratio, least, self.unigrams).write(path, FOLDERS)
+        return PairIndex.read(self.spark, kept_path(self.spark, make, "pair-index", *self.key, self.band, ratio, least))
 
 
 def sql_base(rated: int | None = None, baskets: bool = False, band: tuple[float, float] = (LOW, HIGH), words: int = 1, together: bool = False) -> str:

@@ -13,6 +13,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from quarry.functions.scores import frechet_batch
 from quarry.maxent.cells import cells
@@ -23,6 +24,43 @@ SCHEMA = "cand_id bigint, c array<array<double>>, true_pn array<double>, rejecte
 SERIES = {"C0": (0.01, 0.99), "C1": (0.01, 0.25), "C2": (0.25, 0.50), "C3": (0.50, 0.75), "C4": (0.75, 0.99)}
 
 
+class CandidateSource(DataSource):
+    """Series U as a data source: spark.dataSource.register(CandidateSource), then format("synthetic_candidates") with the options
+    n, r, b, seed and partitions. Rows are those of ``uniform``."""
+
+    @classmethod
+    def name(cls) -> str:
+        return "synthetic_candidates"
+
+    def schema(self) -> str:
+        return SCHEMA
+
+    def reader(self, schema) -> CandidateReader:
+        return CandidateReader({key: int(self.options.get(key, default)) for key, default in (("n", 1000), ("r", 3), ("b", 1), ("seed", 42), ("partitions", 4))})
+
+
+class CandidateReader(DataSourceReader):
+    def __init__(self, options: dict[str, int]):
+        self.options = options
+
+    def partitions(self) -> list[InputPartition]:
+        n, parts = self.options["n"], max(1, self.options["partitions"])
+        return [InputPartition((n * i // parts, n * (i + 1) // parts)) for i in range(parts)]
+
+    def read(self, partition: InputPartition):
+        low, high = partition.value
+        for i in range(low, high):
+            yield (i, *uniform_row(i, self.options["r"], self.options["b"], self.options["seed"]))
+
+
+def uniform_row(i: int, r: int, b: int = 1, seed: int = 42, value_range: tuple[float, float] = (0.0, 1.0), dist: str = "uniform", total: float = 1.0) -> tuple[list, list, int]:
+    """(c, true_pn, rejected) of one row of series U."""
+    system, (low, high), draw = cells(r), value_range, np.random.default_rng((seed, i))
+    p = {"uniform": lambda: draw.uniform(low, high, (b, system.n)), "exp": lambda: draw.exponential(1, (b, system.n)), "zipf": lambda: draw.zipf(2.0, (b, system.n)).astype(float), "beta": lambda: draw.beta(0.5, 2.0, (b, system.n))}[dist]()
+    p *= total / p.sum(1, keepdims=True)
+    return (p @ system.A.T).tolist(), p[:, -1].tolist(), 0
+
+
 def _generate(spark: SparkSession, n: int, one, partitions: int | None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -35,14 +73,8 @@ def _generate(spark: SparkSession, n: int, one, partitions: int | None) -> DataF
 
 def uniform(spark: SparkSession, n: int, r: int, b: int = 1, seed: int = 42, value_range: tuple[float, float] = (0.0, 1.0), dist: str = "uniform", total: float = 1.0, partitions: int | None = None) -> DataFrame:
     """Series U: cells drawn at random and normalised, counts summed from them. dist "exp", "zipf" or "beta" skews the cells."""
-    system = cells(r)
-    low, high = value_range
-
     def one(i: int):
-        draw = np.random.default_rng((seed, i))
-        p = {"uniform": lambda: draw.uniform(low, high, (b, system.n)), "exp": lambda: draw.exponential(1, (b, system.n)), "zipf": lambda: draw.zipf(2.0, (b, system.n)).astype(float), "beta": lambda: draw.beta(0.5, 2.0, (b, system.n))}[dist]()
-        p *= total / p.sum(1, keepdims=True)
-        return (p @ system.A.T).tolist(), p[:, -1].tolist(), 0
+        return uniform_row(i, r, b, seed, value_range, dist, total)
 
     return _generate(spark, n, one, partitions)
 

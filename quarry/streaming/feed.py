@@ -10,7 +10,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
@@ -96,9 +96,37 @@ def compacted(spark: SparkSession, path: str) -> DataFrame:
     return rows.groupBy("wi", "wj").agg(F.sum("cnt").alias("cnt"))
 
 
+def running_sums(deltas: DataFrame) -> DataFrame:
+    """deltas (key, item, n) to (key, item, n): the sum so far of each item of a key, emitted anew whenever it has new rows.
+    State is one number for each item, each under a key of its own, so a key with very many items is spread over tasks."""
+
+    def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        total = (state.get[0] if state.exists else 0) + sum(int(batch["n"].sum()) for batch in batches)
+        state.update((total,))
+        yield pd.DataFrame({"key": [key[0]], "item": [key[1]], "n": [total]})
+
+    return deltas.groupBy("key", "item").applyInPandasWithState(update, "key string, item string, n bigint", "total bigint", "update", GroupStateTimeout.NoTimeout)
+
+
+def keep_sums(sums: DataFrame, path: str, checkpoint: str) -> StreamingQuery:
+    """Write the sums of each micro-batch to a folder of its own number; a batch that is run again overwrites its folder."""
+    add = lambda batch, number: batch.write.mode("overwrite").parquet(f"{path}/batch={number}")
+    query = sums.writeStream.outputMode("update").foreachBatch(add).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return query
+
+
+def top_sums(spark: SparkSession, path: str, k: int = 10) -> DataFrame:
+    """(key, item, n, rank): the k items of each key with the largest sums, from the latest of each item."""
+    latest = spark.read.schema("key string, item string, n bigint, batch int").parquet(path).groupBy("key", "item").agg(F.max_by("n", "batch").alias("n"))
+    place = F.row_number().over(Window.partitionBy("key").orderBy(F.col("n").desc(), "item"))
+    return latest.withColumn("rank", place).where(F.col("rank") <= k)
+
+
 def running_top(deltas: DataFrame, k: int = 10) -> DataFrame:
     """deltas (key, item, n) to (key, item, n, rank): for each key the k items with the largest sums so far, emitted anew
-    whenever it has new rows. State is one number for each item of a key."""
+    whenever it has new rows. State is one number for each item of a key, held together; for keys with very many items take
+    ``running_sums`` and ``top_sums``."""
 
     def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         sums = dict(zip(*state.get, strict=True)) if state.exists else {}
