@@ -18,7 +18,7 @@ from quarry.operators.rankers import Task, expand, rank, rank_stats
 from quarry.operators.solve import bisect_column, estimate, estimate_fixed, frechet_columns
 from quarry.plans.setup import Setup, sql_base, sql_bisect, sql_index, sql_three
 from quarry.sources import adapters, synthetic
-from quarry.sources.scratch import fresh_path
+from quarry.sources.scratch import fresh_path, staged
 from quarry.sources.tables import load
 from quarry.streaming import feed
 
@@ -92,7 +92,7 @@ def conversation_words(spark, sf_dir):
     return adapters.from_conversations(spark, sf_dir).sets.select(F.col("unit_id").alias("conv_id"), F.size("words").cast("bigint").alias("n_distinct")).where("n_distinct > 0")
 
 
-@query(f"WITH {sql_base(band=(0.02, 1.0))}, stop AS (SELECT word FROM uni ORDER BY cnt DESC, word LIMIT 50) SELECT word, df FROM vocab WHERE word NOT IN (SELECT word FROM stop)")
+@query(f"WITH {sql_base(band=(0.02, 1.0))}, stop AS (SELECT word FROM uni ORDER BY cnt DESC, word LIMIT 50) SELECT word, df FROM vocab ANTI JOIN stop USING (word)")
 def stopword_anti(spark, sf_dir):
     s = Setup(spark, sf_dir)
     stop = s.unigrams.orderBy(F.col("cnt").desc(), "word").limit(50).select("word")
@@ -131,16 +131,17 @@ def pair_counts_by_rating(spark, sf_dir):
     return rows.select("wi", "wj", "cnt", *(F.col("by_rating")[i].alias(f"s{i}") for i in range(3)))
 
 
-@query(f"WITH {sql_base(band=(0.1, 0.3))}, {PAIRS_SQL} SELECT wi, wj, p.cnt, round(p.cnt / a.cnt, 6) AS ratio_i, round(p.cnt / b.cnt, 6) AS ratio_j FROM pairs p JOIN uni a ON a.word = wi JOIN uni b ON b.word = wj WHERE p.cnt > 0.25 * a.cnt AND p.cnt > 0.25 * b.cnt AND p.cnt >= 5")
+@query(f"WITH {sql_base()}, {PAIRS_SQL} SELECT wi, wj, p.cnt, round(p.cnt / a.cnt, 6) AS ratio_i, round(p.cnt / b.cnt, 6) AS ratio_j FROM pairs p JOIN uni a ON a.word = wi JOIN uni b ON b.word = wj WHERE p.cnt > 0.25 * a.cnt AND p.cnt > 0.25 * b.cnt AND p.cnt >= 5")
 def pair_prune_ratio(spark, sf_dir):
-    s = Setup(spark, sf_dir, band=(0.1, 0.3))
+    s = Setup(spark, sf_dir)
     kept = prune_pairs(pair_counts(s.coll, s.vocab, early_ratio=0.25), s.unigrams, 0.25, 5)
     return correlations(kept, s.unigrams).select("wi", "wj", "cnt", F.round("ratio_i", 6).alias("ratio_i"), F.round("ratio_j", 6).alias("ratio_j"))
 
 
-@query(f"WITH {sql_base(band=(0.24, 0.3))}, kept AS (SELECT post.* FROM post JOIN vocab USING (word)) SELECT concat_ws(' ', a.word, b.word, c.word) AS words, count(*) AS cnt FROM kept a JOIN kept b ON a.unit_id = b.unit_id AND a.word < b.word JOIN kept c ON b.unit_id = c.unit_id AND b.word < c.word GROUP BY ALL")
+@query(f"WITH {sql_base(baskets=True)} SELECT concat_ws(' ', a.word, b.word, c.word) AS words, count(*) AS cnt FROM post a JOIN post b ON a.unit_id = b.unit_id AND a.word < b.word JOIN post c ON b.unit_id = c.unit_id AND b.word < c.word GROUP BY ALL")
 def triple_counts_exact(spark, sf_dir):
-    s = Setup(spark, sf_dir, band=(0.24, 0.3))
+    """All triples of brands over all orders; triples of words of texts number tens of millions."""
+    s = Setup(spark, sf_dir, baskets=True)
     return wordset_counts(s.coll, s.vocab, 3).select(spelled(), "cnt")
 
 
@@ -155,17 +156,17 @@ def materialisation_tuples(spark, sf_dir):
     return materialisation_cost(Setup(spark, sf_dir).coll, (2, 3))
 
 
-@query(f"WITH {sql_base(band=(0.1, 0.3))}, {PAIRS_SQL} SELECT count(*) AS pairs, (SELECT count(*) FROM vocab) AS words FROM pairs p JOIN uni a ON a.word = wi JOIN uni b ON b.word = wj WHERE p.cnt > 0.05 * a.cnt AND p.cnt > 0.05 * b.cnt")
+@query(f"WITH {sql_base()}, {PAIRS_SQL} SELECT count(*) AS pairs, (SELECT count(*) FROM vocab) AS words FROM pairs p JOIN uni a ON a.word = wi JOIN uni b ON b.word = wj WHERE p.cnt > 0.05 * a.cnt AND p.cnt > 0.05 * b.cnt")
 def index_size(spark, sf_dir):
-    s = Setup(spark, sf_dir, band=(0.1, 0.3))
+    s = Setup(spark, sf_dir)
     path = fresh_path(spark, "pair-index")
     build(s.coll, s.vocab, 0.05).write(path, 16)
     return PairIndex.read(spark, path).stats()
 
 
-@query(f"WITH {sql_base(band=(0.1, 0.3))}, kept AS (SELECT post.* FROM post JOIN vocab USING (word)) SELECT b.word, count(*) AS cnt FROM q JOIN post a ON a.word = q.word JOIN kept b ON a.unit_id = b.unit_id AND a.word <> b.word GROUP BY b.word")
+@query(f"WITH {sql_base()}, kept AS (SELECT post.* FROM post JOIN vocab USING (word)) SELECT b.word, count(*) AS cnt FROM q JOIN post a ON a.word = q.word JOIN kept b ON a.unit_id = b.unit_id AND a.word <> b.word GROUP BY b.word")
 def index_lookup(spark, sf_dir):
-    s = Setup(spark, sf_dir, band=(0.1, 0.3))
+    s = Setup(spark, sf_dir)
     path = fresh_path(spark, "pair-index")
     build(s.coll, s.vocab, None).write(path, 16)
     return neighbours(PairIndex.read(spark, path), s.query()).select("word", F.col("with_query")[0][0].alias("cnt"))
@@ -263,11 +264,15 @@ for _m, _d in (("surprise", "max"), ("avg", "max"), ("avg", "min"), ("var", "min
     query(_basket_sql(_m, _d), f"basket_{_m}_{_d}")(_basket(_m, _d))
 
 
-@query(f"WITH {sql_base(band=(0.2, 0.3))}, kept AS (SELECT post.* FROM post JOIN vocab USING (word)), s2 AS (SELECT a.word AS wi, b.word AS wj, count(*) AS cnt FROM kept a JOIN kept b ON a.unit_id = b.unit_id AND a.word < b.word GROUP BY ALL) SELECT (SELECT count(*) FROM vocab) AS singles, (SELECT count(*) FROM s2) AS pairs, (SELECT CAST(sum(cnt) AS BIGINT) FROM s2) AS tuples")
+_sizes = "".join(f" UNION ALL SELECT {r} AS r, count(*) AS sets, CAST(sum(cnt) AS BIGINT) AS tuples FROM (SELECT count(*) AS cnt FROM post p1 {' '.join(f'JOIN post p{i} ON p{i}.unit_id = p1.unit_id AND p{i - 1}.word < p{i}.word' for i in range(2, r + 1))} GROUP BY {', '.join(f'p{i}.word' for i in range(1, r + 1))})" for r in (2, 3, 4))
+
+
+@query(f"WITH {sql_base(baskets=True)} SELECT 1 AS r, count(*) AS sets, CAST(sum(cnt) AS BIGINT) AS tuples FROM uni{_sizes}")
 def materialise_all_sizes(spark, sf_dir):
-    s = Setup(spark, sf_dir, band=(0.2, 0.3))
-    rows = baselines.materialise_all(s.coll, s.vocab, 2)
-    return rows.agg(F.count_if(F.size("words") == 1).alias("singles"), F.count_if(F.size("words") == 2).alias("pairs"), F.sum(F.when(F.size("words") == 2, F.col("cnt"))).alias("tuples"))
+    """All sets of up to four brands over all orders: stored sets and generated tuples of each size."""
+    s = Setup(spark, sf_dir, baskets=True)
+    rows = baselines.materialise_all(s.coll, s.vocab, 4)
+    return rows.groupBy(F.size("words").alias("r")).agg(F.count("*").alias("sets"), F.sum("cnt").alias("tuples"))
 
 
 # --- estimates ---------------------------------------------------------------------------------------------------------
@@ -390,7 +395,7 @@ for _ranker in ("direct", "bounded"):
 
 @query()
 def bounded_surprise_r4(spark, sf_dir):
-    s = Setup(spark, sf_dir, band=(0.1, 0.3))
+    s = Setup(spark, sf_dir)
     q = s.query(together=True)
     rows = expand(s.index(), q, "surprise", 10, r=4, ranker="bounded")
     return rows.select("rank", spelled(), r4(F.round("score", 6)).alias("score"), r4("est").alias("est"))
@@ -399,7 +404,7 @@ def bounded_surprise_r4(spark, sf_dir):
 @query("SELECT * FROM (VALUES ('avg', 'max', 0), ('avg', 'min', 0), ('surprise', 'max', 0), ('var', 'min', 0)) t(measure, direction, differing)")
 def ranker_agreement(spark, sf_dir):
     """How many of the ten rows of the direct and the bounded ranker differ; none may."""
-    s = Setup(spark, sf_dir, 3, band=(0.1, 0.3))
+    s = Setup(spark, sf_dir, 3)
     q = s.query()
     ix = s.index()
     out = None
@@ -432,17 +437,15 @@ def score_bounds_surprise(spark, sf_dir):
 
 @query()
 def ranker_costs(spark, sf_dir):
-    """Work of both rankers on the same candidates: pruned, solved, iterations, CPU."""
-    s = Setup(spark, sf_dir, 3, band=(0.1, 0.3))
-    q = s.query()
+    """Work of both rankers on the same candidates: iterative fitting in full against bounds, with one tolerance."""
+    from quarry.plans.experiments import compared
+
+    s = Setup(spark, sf_dir, 3)
     ix = s.index()
-    cands = candidates(ix, q, 3)
-    out = None
+    cands, out = staged(candidates(ix, s.query(), 3), "candidates"), None
     for measure_name, direction in (("surprise", "max"), ("avg", "max"), ("avg", "min"), ("var", "min")):
-        for ranker in ("direct", "bounded"):
-            task = Task(measure_name, direction, 10, 3, tuple(ix.totals), ix.domain, 0.0 if measure_name == "surprise" else 5.0)
-            row = measure.totals(rank_stats(cands, task, ranker)).select(F.lit(measure_name).alias("measure"), F.lit(direction).alias("direction"), F.lit(ranker).alias("ranker"), "*")
-            out = row if out is None else out.unionByName(row)
+        rows = compared(cands, measure_name, direction, 3, tuple(ix.totals), ix.domain, 0.0 if measure_name == "surprise" else 5.0)
+        out = rows if out is None else out.unionByName(rows)
     return out
 
 
@@ -472,10 +475,10 @@ def synth_rankings(spark, sf_dir):
         rows = synthetic.uniform(spark, 2_000, 3, 3, total=1e6) if series == "U" else synthetic.correlated(spark, 2_000, 3, series, 3)
         n = 1_000_000
         cands = synthetic.as_candidates(rows, 3)
-        for measure_name, direction in (("surprise", "max"), ("avg", "max"), ("var", "min")):
+        for measure_name, direction in (("surprise", "max"), ("avg", "max"), ("avg", "min"), ("var", "min")):
             for ranker in ("direct", "bounded"):
-                task = Task(measure_name, direction, 10, 3, (3 * n, n, n, n), (0.0, 1.0, 2.0), solver="ipf" if ranker == "direct" else "auto")
-                row = measure.totals(rank_stats(cands, task, ranker)).select(F.lit(series).alias("series"), F.lit(measure_name).alias("measure"), F.lit(ranker).alias("ranker"), "*")
+                task = Task(measure_name, direction, 10, 3, (3 * n, n, n, n), (0.0, 1.0, 2.0), solver="ipf" if ranker == "direct" else "auto", tol=1e-6, stop=1e-6)
+                row = measure.totals(rank_stats(cands, task, ranker)).select(F.lit(series).alias("series"), F.lit(measure_name).alias("measure"), F.lit(direction).alias("direction"), F.lit(ranker).alias("ranker"), "*")
                 out = row if out is None else out.unionByName(row)
     return out
 
@@ -604,9 +607,9 @@ def labelled_by_language(spark, sf_dir):
     return joined.groupBy("lang").agg(F.count("*").alias("n"), F.count("quality").alias("labelled"), F.coalesce(F.sum("quality"), F.lit(0)).alias("good"))
 
 
-@query(f"WITH {sql_base(band=(0.1, 0.3))}, r AS (SELECT CAST(CAST(substr(source, 4) AS INTEGER) % 3 AS INTEGER) AS rating, doc_id FROM documents) SELECT word, count(*) FILTER (rating = 0) AS r0, count(*) FILTER (rating = 1) AS r1, count(*) FILTER (rating = 2) AS r2 FROM (SELECT word, unit_id FROM post JOIN vocab USING (word)) JOIN r ON doc_id = unit_id GROUP BY word")
+@query(f"WITH {sql_base()}, r AS (SELECT CAST(CAST(substr(source, 4) AS INTEGER) % 3 AS INTEGER) AS rating, doc_id FROM documents) SELECT word, count(*) FILTER (rating = 0) AS r0, count(*) FILTER (rating = 1) AS r1, count(*) FILTER (rating = 2) AS r2 FROM (SELECT word, unit_id FROM post JOIN vocab USING (word)) JOIN r ON doc_id = unit_id GROUP BY word")
 def rating_pivot(spark, sf_dir):
-    s = Setup(spark, sf_dir, 3, band=(0.1, 0.3))
+    s = Setup(spark, sf_dir, 3)
     rows = s.coll.postings().join(s.vocab, "word").groupBy("word").pivot("rating", [0.0, 1.0, 2.0]).count()
     return rows.select("word", *(F.coalesce(F.col(f"`{i}.0`"), F.lit(0)).alias(f"r{i}") for i in range(3)))
 
@@ -649,9 +652,9 @@ def stream_dedup(spark, sf_dir):
     return _run(feed.without_repeats(twice).select("event_id", "event_type"))
 
 
-@query(f"WITH {sql_base(band=(0.2, 0.3))}, kept AS (SELECT post.* FROM post JOIN vocab USING (word)) SELECT a.word AS wi, b.word AS wj, count(*) AS cnt FROM kept a JOIN kept b ON a.unit_id = b.unit_id AND a.word <= b.word GROUP BY ALL")
+@query(f"WITH {sql_base()}, kept AS (SELECT post.* FROM post JOIN vocab USING (word)) SELECT a.word AS wi, b.word AS wj, count(*) AS cnt FROM kept a JOIN kept b ON a.unit_id = b.unit_id AND a.word <= b.word GROUP BY ALL")
 def stream_index_merge(spark, sf_dir):
-    s = Setup(spark, sf_dir, band=(0.2, 0.3))
+    s = Setup(spark, sf_dir)
     path = fresh_path(spark, "stream-index")
     feed.merge_index(feed.read_stream(spark, sf_dir, feed.DOCUMENTS, "documents.parquet"), s.vocab, path, fresh_path(spark, "checkpoint"))
     return feed.compacted(spark, path)

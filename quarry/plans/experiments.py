@@ -403,7 +403,7 @@ def sql_parameters(spark, sf_dir):
 LEXICON = (["the", "of", "and"], ["les", "der", "los"])
 
 
-@query(r"""WITH w AS (SELECT doc_id, regexp_extract_all(lower(coalesce(text, '')), '\p{L}+') AS w FROM documents), s AS (SELECT doc_id, len(list_filter(w, x -> x IN ('the', 'of', 'and'))) - len(list_filter(w, x -> x IN ('les', 'der', 'los'))) AS score FROM w) SELECT CAST(sign(score) + 1 AS DOUBLE) AS rating, count(*) AS n FROM s GROUP BY 1""")
+@query(r"""WITH w AS (SELECT doc_id, regexp_extract_all(lower(coalesce(text, '')), '\p{L}+') AS w FROM documents), s AS (SELECT doc_id, len(list_filter(w, lambda x: x IN ('the', 'of', 'and'))) - len(list_filter(w, lambda x: x IN ('les', 'der', 'los'))) AS score FROM w) SELECT CAST(sign(score) + 1 AS DOUBLE) AS rating, count(*) AS n FROM s GROUP BY 1""")
 def rated_by_lexicon(spark, sf_dir):
     return adapters.rate_by_lexicon(load(spark, sf_dir, "documents"), *LEXICON).groupBy("rating").agg(F.count("*").alias("n"))
 
@@ -440,12 +440,13 @@ def stream_sliding(spark, sf_dir):
 
 
 @query("""WITH i AS (SELECT event_id, ts, unnest([event_type, event_type || '_' || json_extract_string(props, '$.k')]) AS item FROM events), m AS (SELECT max(ts) FILTER (event_id % 2 = 0) - INTERVAL 1 DAY AS mark, max(ts) - INTERVAL 1 DAY AS last FROM events)
-SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, item, count(*) AS n FROM i, m WHERE (event_id % 2 = 0 OR date_trunc('day', ts) + INTERVAL 1 DAY > mark) AND date_trunc('day', ts) + INTERVAL 1 DAY <= last GROUP BY ALL""")
+SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, item, count(*) AS n FROM i, m WHERE (event_id % 4 <> 3 OR date_trunc('day', ts) + INTERVAL 1 DAY > mark) AND date_trunc('day', ts) + INTERVAL 1 DAY <= last GROUP BY ALL""")
 def stream_late_rows(spark, sf_dir):
-    """Two files: the second one's events come after the first has moved the watermark, and those that are too late are dropped."""
+    """Three files, one a batch. The first moves the watermark, which closes days in the second batch; what the third brings for
+    closed days is too late and is dropped."""
     events, path = load(spark, sf_dir, "events"), fresh_path(spark, "late")
-    for rest in (0, 1):
-        events.where(F.pmod("event_id", F.lit(2)) == rest).coalesce(1).write.mode("append").parquet(path)
+    for rest in ((0, 2), (1,), (3,)):
+        events.where(F.pmod("event_id", F.lit(4)).isin(*rest)).coalesce(1).write.mode("append").parquet(path)
     return _run(feed.day_counts(feed.read_stream(spark, path, feed.EVENTS, files_per_batch=1)))
 
 

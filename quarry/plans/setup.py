@@ -64,16 +64,16 @@ class Setup:
 def sql_base(rated: int | None = None, baskets: bool = False, band: tuple[float, float] = (LOW, HIGH), words: int = 1, together: bool = False) -> str:
     """The same as common table expressions: post(unit_id, word[, rating]), total(n), uni, vocab, q(word, place)."""
     if baskets:
-        post = "post AS (SELECT DISTINCT l_orderkey AS unit_id, p_brand AS word, CAST(substr(o_orderpriority, 1, 1) AS DOUBLE) AS rating FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey)"
+        post = "post AS MATERIALIZED (SELECT DISTINCT l_orderkey AS unit_id, p_brand AS word, CAST(substr(o_orderpriority, 1, 1) AS DOUBLE) AS rating FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey)"
         total, band = "total AS (SELECT count(DISTINCT unit_id) AS n FROM post)", (0.0, 1.0)
     else:
         rating = f"CAST(CAST(substr(source, 4) AS INTEGER) % {rated} AS DOUBLE)" if rated else "CAST(NULL AS DOUBLE)"
-        post = f"post AS (SELECT DISTINCT doc_id AS unit_id, word, rating FROM (SELECT doc_id, {rating} AS rating, unnest(regexp_extract_all(lower(coalesce(text, '')), '\\p{{L}}+')) AS word FROM documents) WHERE length(word) >= {MIN_LEN})"
+        post = f"post AS MATERIALIZED (SELECT DISTINCT doc_id AS unit_id, word, rating FROM (SELECT doc_id, {rating} AS rating, unnest(regexp_extract_all(lower(coalesce(text, '')), '\\p{{L}}+')) AS word FROM documents) WHERE length(word) >= {MIN_LEN})"
         total = "total AS (SELECT count(*) AS n FROM documents)"
     low, high = band
     return f"""{post}, {total},
-uni AS (SELECT word, count(*) AS cnt FROM post GROUP BY word),
-vocab AS (SELECT word, cnt AS df FROM uni, total WHERE cnt >= greatest(1.0, {low} * n) AND cnt <= {high} * n),
+uni AS MATERIALIZED (SELECT word, count(*) AS cnt FROM post GROUP BY word),
+vocab AS MATERIALIZED (SELECT word, cnt AS df FROM uni, total WHERE cnt >= greatest(1.0, {low} * n) AND cnt <= {high} * n),
 {sql_query(words, together)}"""
 
 
