@@ -46,6 +46,7 @@ PERCENT = 80
 SHORT_LIST = 32
 MOST_LIGHT = 16
 HOT_BOUND = 1_000_000
+RANGE_BYTES = 24_000_000
 NEED_BOUND = 2_000_000
 BLOCK_SETS, BLOCK_HASHES = 512, 500_000
 _LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -99,9 +100,11 @@ def subset_rows(n: int, p: int) -> int:
 
 def frequent_hashes(docs: DataFrame, least: int = SHORT_LIST, bound: int = HOT_BOUND) -> tuple[np.ndarray, np.ndarray]:
     """The upper 40 bits of hashes that more than ``least`` rows hold, with their counts; the cut is raised until at most
-    ``bound`` are left. Counts are over all rows, from sorted compressed blocks by range."""
+    ``bound`` are left. Counts are over all rows, from sorted compressed blocks by range. There are so many ranges that one
+    holds the hashes of RANGE_BYTES of text (a few million), whatever the table's size."""
     spark = docs.sparkSession
-    ranges = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    size = docs.agg(F.sum(F.octet_length("text").cast("bigint"))).first()[0] or 0
+    ranges = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // RANGE_BYTES))
 
     def emit(parts: list[np.ndarray]) -> pa.RecordBatch:
         keys = np.sort(np.concatenate(parts) >> np.uint64(24))
@@ -127,13 +130,14 @@ def frequent_hashes(docs: DataFrame, least: int = SHORT_LIST, bound: int = HOT_B
             yield emit(parts)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts: dict[int, list[np.ndarray]] = {}
+        parts: dict[int, list[bytes]] = {}  # compressed until their range has its turn
         unpack = zstandard.ZstdDecompressor()
         for batch in batches:
             for number, block in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                parts.setdefault(number, []).append(np.cumsum(np.frombuffer(unpack.decompress(block), np.uint64), dtype=np.uint64))
+                parts.setdefault(number, []).append(block)
         for number in list(parts):
-            keys = np.sort(np.concatenate(parts.pop(number)))
+            keys = np.concatenate([np.cumsum(np.frombuffer(unpack.decompress(block), np.uint64), dtype=np.uint64) for block in parts.pop(number)])
+            keys.sort()
             first = np.flatnonzero(np.diff(keys, prepend=keys[0] + np.uint64(1)))
             size = np.diff(first, append=len(keys))
             hot = size > least
