@@ -6,10 +6,10 @@ higher, middle and border, checkers), each at its own place and width; a compari
 fixed cuts. So each window gives one packed 32-bit integer.
 
 Two recordings are aligned by the integers they share: the differences of their places are counted in an offset histogram for
-each pair, the fullest offset is taken, and the share of differing bits over the overlap there decides, which must be half the shorter recording at least. Windows of silence
-are no seeds, and within a recording a run of one repeated integer seeds only by its first window; both count as bits.
+each pair, the fullest offset is taken, and the share of differing bits over the overlap there decides, which must be half the
+shorter recording at least. Windows of silence are no seeds, and within a recording a run of one repeated integer seeds only by its first window; both count as bits.
 
-The tables at hand hold no sound, so the query plays each embedding as a short tune: one step in time for each dimension,
+Sound in a binary column of 16-bit samples is decoded first. The tables at hand hold no sound, so the query plays each embedding as a short tune: one step in time for each dimension,
 its pitch class from the value.
 
 Null, empty or too short recordings have no fingerprint and match nothing. Repeated rows share an id and count as one.
@@ -179,6 +179,25 @@ def search(prints: DataFrame, queries: DataFrame, least_votes: int = LEAST_VOTES
     return asked.join(found.drop("media_id"), "query_id", "left")
 
 
+def pcm_samples(data: bytes | None, channels: int = 1) -> np.ndarray:
+    """Samples from -1 to 1 of little-endian signed 16-bit sound, channels averaged; a last incomplete frame is dropped, null is silence of no length."""
+    whole = len(data or b"") // (2 * channels) * 2 * channels
+    return (np.frombuffer(data[:whole], "<i2").reshape(-1, channels).mean(1) / 32_768).astype(np.float32) if whole else np.zeros(0, np.float32)
+
+
+def decode_pcm(media: DataFrame, channels: int = 1) -> DataFrame:
+    """media (media_id, data binary) to (media_id, samples array<float>)."""
+    common.small_batches(media.sparkSession)
+
+    def make():
+        def step(batch: pa.RecordBatch) -> dict:
+            return {"media_id": batch.column(0), "samples": [pcm_samples(x, channels) for x in batch.column(1).to_pylist()]}
+
+        return step
+
+    return common.map_batches(media.select(F.col("media_id").cast("bigint"), "data"), "media_id bigint,samples array<float>", make)
+
+
 def play(embedding: np.ndarray, rate: int = RATE) -> np.ndarray:
     """A tune of one hop for each value: pitch class by the value in twelfths of its spread, one octave above in half strength."""
     if not len(embedding):
