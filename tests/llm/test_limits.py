@@ -12,7 +12,7 @@ import pytest
 import tiktoken
 from pyspark.sql import functions as F
 
-from quarry.llm import common, op02_license, op03_bpe, op05_pii, op06_counts, op08_tokens
+from quarry.llm import common, op02_license, op03_bpe, op05_pii, op06_counts, op08_tokens, op09_media, op10_setjoin
 from quarry.llm.vocab import load_tokenizer, public_path, read_ranks
 
 LICENCES = "/usr/share/common-licenses"
@@ -156,3 +156,42 @@ def test_wrapped_headers(spark):
     files = spark.createDataFrame([(0, "a/x.c", header, 1), (1, "a/y.py", gpl, 2), (2, "a/z.py", "x = 1", 3)], "k bigint, path string, text string, term int")
     got = {r["k"]: (r["own_licence"], r["licence"]) for r in op02_license.scan(files, "k", F.col("path")).collect()}
     assert got == {0: ("mpl-2.0", "mpl-2.0"), 1: ("gpl-3.0", "gpl-3.0"), 2: (None, None)}  # source files do not declare
+
+
+def test_sound_in_a_binary_column(spark):
+    tune = (op09_media.play(np.random.default_rng(1).normal(size=80)) * 30_000).astype("<i2")
+    stereo = np.stack([tune, tune], 1)
+    rows = spark.createDataFrame([(0, bytearray(tune.tobytes()), 5), (1, None, 5), (2, bytearray(b"\x01"), 5), (3, bytearray(b""), 5)], "media_id bigint, data binary, samples int")
+    got = {r["media_id"]: r["samples"] for r in op09_media.decode_pcm(rows).collect()}
+    assert np.allclose(got[0], tune / 32_768) and got[1] == got[2] == got[3] == []
+    prints = common.staged(op09_media.fingerprints(op09_media.decode_pcm(rows)), "t")
+    assert [tuple(r)[:4] for r in op09_media.alignments(prints, prints).select("query_id", "media_id", "shift", "bit_error").collect()] == [(0, 0, 0, 0.0)]
+    assert np.array_equal(op09_media.pcm_samples(stereo.tobytes(), 2), op09_media.pcm_samples(tune.tobytes()))
+
+
+@pytest.mark.parametrize(("noise", "least"), [(0.05, 0.97), (0.1, 0.9)])
+def test_media_recall_does_not_fall_with_size(spark, noise, least):
+    """Planted copies among unrelated recordings: the share found, and unrelated ones wrongly met, at 2,000 and 20,000 recordings."""
+    found, r = [], np.random.default_rng(5)
+    first = r.normal(size=(100, 64))
+    copies = first + r.normal(0, noise, (100, 64))
+    for n in (2_000, 20_000):
+        base = np.concatenate([first, r.normal(size=(n - 100, 64))])  # the same copies among more recordings
+        rows = [(i, x.tolist()) for i, x in enumerate(base)] + [(n + i, x.tolist()) for i, x in enumerate(copies)]
+        prints = common.staged(op09_media.embedding_prints(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>").repartition(8)), "t")
+        got = {(x["query_id"], x["media_id"]) for x in op09_media.pairs(prints, prints.where(F.col("media_id") >= n)).collect()}
+        found.append(np.mean([(n + i, i) in got for i in range(100)]))
+        assert sum(m != q and m != q - n for q, m in got) <= 100 * n // 20_000 + 5
+    assert min(found) >= least and found[1] == found[0]
+
+
+def test_frequent_hashes_by_many_ranges(spark, monkeypatch):
+    """Ranges grow with the table; counts are those of a plain count."""
+    from collections import Counter
+
+    texts = [" ".join(f"w{(i * 7 + k) % 90}" for k in range(40)) for i in range(200)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").repartition(4)
+    monkeypatch.setattr(op10_setjoin, "RANGE_BYTES", 500)
+    keys, n = op10_setjoin.frequent_hashes(docs, least=3)
+    plain = Counter(h for text in texts for h in (op10_setjoin.shingle_hashes(text) >> np.uint64(24)).tolist())
+    assert dict(zip(keys.tolist(), n.tolist(), strict=True)) == {h: c for h, c in plain.items() if c > 3}
