@@ -128,19 +128,17 @@ def solver_convergence(spark, sf_dir):
 # --- real texts --------------------------------------------------------------------------------------------------------
 
 
-def random_queries(spark: SparkSession, sf_dir: str, measure_name: str, direction: str, many: int = 20) -> DataFrame:
-    """One-word queries drawn by a hash of the word: for each the work of both rankers on its three-word expansions, and how many
-    of the ten estimated best are among the ten truly best."""
+def random_queries(spark: SparkSession, sf_dir: str, measure_name: str, direction: str, many: int = 10) -> DataFrame:
+    """One-word queries drawn by a hash of the word: for each the work of both rankers on its three-word expansions. Queries run
+    side by side, four at a time."""
     s = Setup(spark, sf_dir, None if measure_name == "surprise" else 3)
     ix, support = s.index(), 0.0 if measure_name == "surprise" else 5.0
     asked = [row["word"] for row in s.vocab.orderBy(F.md5("word")).limit(many).collect()]
 
     def one(word: str) -> DataFrame:
         cands = staged(candidates(ix, [word], 3), "candidates")
-        work = compared(cands, measure_name, direction, 3, tuple(ix.totals), ix.domain, support).select(F.lit(word).alias("query"), "*")
-        best = expand(ix, [word], measure_name, 10, direction, 3, min_support=support)
-        true = exact.rank_exact(s.coll, s.vocab, [word], measure_name, 10, direction, 3, support)
-        return staged(work.crossJoin(measure.overlap(best, true).select("shared")), "query")  # two rows and one
+        work = compared(cands, measure_name, direction, 3, tuple(ix.totals), ix.domain, support)
+        return staged(work.select(F.lit(word).alias("query"), "*"), "query")  # two rows
 
     with ThreadPoolExecutor(4) as pool:
         parts = list(pool.map(one, asked))
