@@ -474,7 +474,7 @@ def synth_rankings(spark, sf_dir):
     for series in ("U", *synthetic.SERIES):
         rows = synthetic.uniform(spark, 2_000, 3, 3, total=1e6) if series == "U" else synthetic.correlated(spark, 2_000, 3, series, 3)
         n = 1_000_000
-        cands = synthetic.as_candidates(rows, 3)
+        cands = staged(synthetic.as_candidates(rows, 3), "series")
         for measure_name, direction in (("surprise", "max"), ("avg", "max"), ("avg", "min"), ("var", "min")):
             for ranker in ("direct", "bounded"):
                 task = Task(measure_name, direction, 10, 3, (3 * n, n, n, n), (0.0, 1.0, 2.0), solver="ipf" if ranker == "direct" else "auto", tol=1e-6, stop=1e-6)
