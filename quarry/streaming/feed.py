@@ -31,6 +31,12 @@ def read_stream(spark: SparkSession, folder: str, schema: str, pattern: str | No
     return reader.parquet(folder)
 
 
+def read_table(spark: SparkSession, sf_dir: str, name: str, schema: str, files_per_batch: int | None = None) -> DataFrame:
+    """A table as a stream, be it one Parquet file or a folder of them. A stream takes no path of one file, and a filter of names
+    would have to match those of the files within a folder; a pattern that only the table's own path matches does for both."""
+    return read_stream(spark, f"{sf_dir.rstrip('/')}/{name}.parque[t]", schema, files_per_batch=files_per_batch)
+
+
 def run_to_end(stream: DataFrame, path: str, checkpoint: str, mode: str = "append") -> StreamingQuery:
     """Process what is there into Parquet files and stop; a second call with the same checkpoint takes only what is new."""
     query = stream.writeStream.format("parquet").outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start(path)
