@@ -7,20 +7,23 @@ from pyspark.sql import functions as F
 
 from quarry.collection import Collection
 from quarry.functions import scores
-from quarry.operators.counts import materialisation_cost, wordset_counts
+from quarry.operators.counts import distinct_sets, materialisation_cost, wordset_counts
 from quarry.operators.exact import rank_exact, top, with_added
+from quarry.sources.scratch import staged
 
 
-def materialise_all(coll: Collection, vocab: DataFrame, r_max: int, limit: float = 1e8) -> DataFrame:
-    """(words, cnt, by_rating) of all word-sets up to r_max. Refuses when more tuples than ``limit`` would be generated."""
-    restricted = Collection(coll.postings().join(vocab.select("word"), "word", "left_semi").groupBy("unit_id").agg(F.collect_list("word").alias("words"), F.first("rating").alias("rating")), coll.domain)
+def materialise_all(coll: Collection, vocab: DataFrame, r_max: int, limit: float | None = None) -> DataFrame:
+    """(words, cnt, by_rating) of all word-sets up to r_max. With a limit, refuses when more tuples would be generated."""
     orders = tuple(range(1, r_max + 1))
-    tuples = sum(row["tuples"] for row in materialisation_cost(restricted, orders).collect())  # r_max rows
-    if tuples > limit:
-        raise ValueError(f"{tuples:.4g} tuples would be generated; the limit is {limit:.4g}")
-    out = wordset_counts(coll, vocab, 1)
+    if limit is not None:
+        restricted = Collection(coll.postings().join(vocab.select("word"), "word", "left_semi").groupBy("unit_id").agg(F.collect_list("word").alias("words"), F.first("rating").alias("rating")), coll.domain)
+        tuples = sum(row["tuples"] for row in materialisation_cost(restricted, orders).collect())  # r_max rows
+        if tuples > limit:
+            raise ValueError(f"{tuples:.4g} tuples would be generated; the limit is {limit:.4g}")
+    sets = staged(distinct_sets(coll, vocab), "sets")  # read once for each size
+    out = wordset_counts(coll, vocab, 1, sets)
     for r in orders[1:]:
-        out = out.unionByName(wordset_counts(coll, vocab, r))
+        out = out.unionByName(wordset_counts(coll, vocab, r, sets))
     return out
 
 
