@@ -219,11 +219,83 @@ def test_media_copies_behind_unrelated_first_holders(spark):
     assert rows_of_alignments(op09_media.pairs(rows, rows.where("media_id in (0, 31)"))) == want
 
 
+def classes_of_links(ids, links):
+    """The least id that links lead to, for each id."""
+    least = {i: i for i in ids}
+    while True:
+        before = dict(least)
+        for a, b in links:
+            least[a] = least[b] = min(least[a], least[b])
+        if least == before:
+            return least
+
+
+def nearest(want, q):
+    """(n_links, near_id, shift, votes, bit_error) of a query by its brute-force alignments."""
+    mates = sorted((x[2], m, x[0], x[1]) for (a, m), x in want.items() if a == q != m)
+    return (len(mates), mates[0][1], mates[0][2], mates[0][3], pytest.approx(mates[0][0], abs=2e-6)) if mates else (0, None, None, None, None)
+
+
 def test_media_query_against_every_pair(spark, sf_dir):
-    rows = op09_media.embedding_prints(common.table(spark, sf_dir, "embeddings")).collect()
-    prints = {x["media_id"]: (np.array(x["packed"], np.int64), np.array(x["seed"], bool)) for x in rows}
-    got = rows_of_alignments(op09_media.op9_media_alignment(spark, sf_dir))
-    assert got and got == brute_alignments(prints, [i for i in prints if i % 20 == 0])
+    """Every pair of the search, and the query's classes and counts, which are made of them."""
+    prints = common.staged(op09_media.embedding_prints(common.table(spark, sf_dir, "embeddings")), "t")
+    arrays = {x["media_id"]: (np.array(x["packed"], np.int64), np.array(x["seed"], bool)) for x in prints.collect()}
+    asked = [i for i in arrays if i % 20 == 0]
+    want = brute_alignments(arrays, asked)
+    assert want and rows_of_alignments(op09_media.pairs(prints, prints.where("media_id % 20 = 0"))) == want
+    got = {r[0]: tuple(r)[1:] for r in op09_media.op9_media_alignment(spark, sf_dir).collect()}
+    least = classes_of_links(arrays, want)
+    assert got == {i: (least[i], *(nearest(want, i) if i in asked else [None] * 5)) for i in arrays}
+
+
+def test_media_classes_keep_every_link(spark):
+    """Near copies, exact copies with and without a query among them, silence, and nothing at all: links as of brute force."""
+    r = np.random.default_rng(11)
+    base = r.integers(0, 2**32, (6, 30))
+    made, heard = {}, {}
+    for i in range(60):
+        x = base[i % 6].copy()
+        if i >= 12:
+            x[r.choice(30, r.integers(0, 29), False)] = r.integers(0, 2**32)
+        made[i], heard[i] = x[i % 3 * 4 :], np.ones(30 - i % 3 * 4, bool)
+    made |= {i: base[0] ^ np.uint32(2**31) for i in (60, 61, 62)} | {i: base[1] ^ np.uint32(2**31) for i in (63, 64)}
+    heard |= {i: np.ones(30, bool) for i in range(60, 65)}
+    for i in (65, 66):
+        made[i], heard[i] = np.full(30, 7), np.zeros(30, bool)
+    for i in (67, 80):
+        made[i], heard[i] = np.zeros(0, np.int64), np.zeros(0, bool)
+    rows = spark.createDataFrame([(i, made[i].tolist(), heard[i].tolist()) for i in made] + [(None, [1, 2], [True, True]), (0, made[0].tolist(), [True] * 30)], "media_id bigint, packed array<bigint>, seed array<boolean>")
+    want = brute_alignments({i: (made[i].astype(np.int64), heard[i]) for i in made}, made)
+    asked = [i for i in made if i % 20 == 0]
+    some = {k: v for k, v in want.items() if k[0] in asked}
+    got = {x[0]: tuple(x)[1:] for x in op09_media.linked(rows, rows.where("media_id % 20 = 0")).collect()}
+    equal = [(a, b) for a, b in want if np.array_equal(made[a], made[b])]  # exact copies are a class, asked or not
+    least = classes_of_links(made, [*some, *equal])
+    assert got == {i: (least[i], *(nearest(some, i) if i in asked else [None] * 5)) for i in made}
+    assert least[64] == 63 and least[66] == 66 and got[60][1] >= 2 and got[80] == (80, 0, None, None, None, None)
+
+
+@pytest.mark.parametrize(("ahead", "holders"), [(256, 4_096), (3, 2)])
+def test_media_pairs_need_two_votes(spark, monkeypatch, ahead, holders):
+    """Recordings that share one frequent integer and nothing else are no candidates, whatever their number; those of two
+    votes at one offset are, once, however far apart the two are and however many hold their integers."""
+    monkeypatch.setattr(op09_media, "AHEAD", ahead)
+    monkeypatch.setattr(op09_media, "HOLDERS", holders)
+    r = np.random.default_rng(12)
+    made = {i: r.integers(0, 2**32, 40) for i in range(200)}
+    for i, x in made.items():
+        x[i % 40] = 77
+    for i in range(5):
+        made[200 + i] = np.concatenate([made[i][:1], r.integers(0, 2**32, 38), made[i][39:]])
+    made |= {210: made[9].copy()}
+    rows = spark.createDataFrame([(i, x.tolist(), [True] * 40) for i, x in made.items()], "media_id bigint, packed array<bigint>, seed array<boolean>")
+    got = [tuple(x) for x in op09_media.candidates(rows, rows.where("media_id % 2 = 0 or media_id >= 200")).collect()]
+    two = {(i, i) for i in made if i % 2 == 0 or i >= 200} | {(200 + i, i) for i in range(5)} | {(i, 200 + i) for i in (0, 2, 4)} | {(210, 9)}
+    assert len(got) == len(set(got)) and two <= set(got)
+    if ahead > 40:
+        assert set(got) == two
+    want = brute_alignments({i: (x, np.ones(40, bool)) for i, x in made.items()}, [0, 9, 100, 204, 210])
+    assert rows_of_alignments(op09_media.alignments(rows, rows.where("media_id in (0, 9, 100, 204, 210)"))) == want
 
 
 def brute_components(rows, percent=80):
