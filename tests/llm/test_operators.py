@@ -298,6 +298,17 @@ def test_media_pairs_need_two_votes(spark, monkeypatch, ahead, holders):
     assert rows_of_alignments(op09_media.alignments(rows, rows.where("media_id in (0, 9, 100, 204, 210)"))) == want
 
 
+def test_media_one_vote_if_asked_for(spark, monkeypatch):
+    monkeypatch.setattr(op09_media, "LEAST_VOTES", 1)
+    r = np.random.default_rng(13)
+    made = {i: r.integers(0, 2**32, 20) for i in range(8)}
+    made |= {8 + i: np.where(np.arange(20) % (2 + i) == 1, x ^ 3, x) ^ np.where(np.arange(20) == 4, 0, 1) for i, x in made.items()}  # only the fifth integer is left
+    rows = spark.createDataFrame([(i, x.tolist(), [True] * 20) for i, x in made.items()], "media_id bigint, packed array<bigint>, seed array<boolean>")
+    want = brute_alignments({i: (x, np.ones(20, bool)) for i, x in made.items()}, made)
+    assert any(q != m and x[1] == 1 for (q, m), x in want.items())
+    assert rows_of_alignments(op09_media.alignments(rows, rows, 1)) == want
+
+
 def brute_components(rows, percent=80):
     sets = {}
     for i, text in rows:
