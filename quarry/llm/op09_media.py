@@ -265,8 +265,13 @@ def alignments(prints: DataFrame, queries: DataFrame, least_votes: int = LEAST_V
     votes and few enough differing bits over the overlap. Ties between offsets go to the smaller one. Every pair that shares
     enough integers at one offset is compared and every pair of copies is a row; the holders of an integer that many share are
     dealt over tasks."""
-    common.small_batches(prints.sparkSession)
     asked, held = (x.where("media_id is not null").dropDuplicates(["media_id"]) for x in (queries, prints))
+    return _align_all(held, asked, least_votes, most_errors)
+
+
+def _align_all(held: DataFrame, asked: DataFrame, least_votes: int, most_errors: float) -> DataFrame:
+    """As ``alignments``, of recordings whose ids are not null and not repeated."""
+    common.small_batches(held.sparkSession)
     met = candidates(held, asked, least_votes)
     both = met.join(asked.select(F.col("media_id").alias("query_id"), F.col("packed").alias("q"), F.col("seed").alias("qs")), "query_id")
     both = both.join(held.select("media_id", F.col("packed").alias("m"), F.col("seed").alias("ms")), "media_id").select("query_id", "media_id", "q", "qs", "m", "ms")
@@ -298,7 +303,7 @@ def pairs(prints: DataFrame, queries: DataFrame, least_votes: int = LEAST_VOTES,
     all_ = common.staged(kinds(prints), "kinds")
     first = all_.where("media_id = kind_id").drop("kind_id")
     asked = queries.select("media_id").distinct().join(all_.select("media_id", "kind_id"), "media_id").select(F.col("media_id").alias("asked_id"), F.col("kind_id").alias("query_id"))
-    found = alignments(first, first.join(asked.select(F.col("query_id").alias("media_id")), "media_id", "left_semi"), least_votes, most_errors)
+    found = _align_all(first, first.join(asked.select(F.col("query_id").alias("media_id")), "media_id", "left_semi"), least_votes, most_errors)
     members = all_.select(F.col("media_id").alias("member_id"), F.col("kind_id").alias("media_id"))
     return found.join(asked, "query_id").join(members, "media_id").select(F.col("asked_id").alias("query_id"), F.col("member_id").alias("media_id"), "shift", "votes", "bit_error")
 
@@ -309,7 +314,7 @@ def copies(prints: DataFrame, least_votes: int = LEAST_VOTES, most_errors: float
     through others only. Recordings that are linked to nothing are a class of their own."""
     all_ = common.staged(kinds(prints), "kinds")
     first = all_.where("media_id = kind_id").drop("kind_id")
-    links = alignments(first, first, least_votes, most_errors).where("query_id <> media_id")
+    links = _align_all(first, first, least_votes, most_errors).where("query_id <> media_id")
     parts = least_members(links.select(F.col("media_id").alias("a"), F.col("query_id").alias("b"))).withColumnRenamed("id", "kind_id")
     return all_.join(parts, "kind_id", "left").select("media_id", F.coalesce("component", "kind_id").alias("class_id"))
 
@@ -391,7 +396,7 @@ def linked(prints: DataFrame, queries: DataFrame, least_votes: int = LEAST_VOTES
     all_ = common.staged(kinds(prints), "kinds")
     first = all_.where("media_id = kind_id").drop("kind_id")
     asked = queries.select("media_id").distinct().join(all_.select("media_id", "kind_id"), "media_id")
-    found = common.staged(alignments(first, first.join(asked.select(F.col("kind_id").alias("media_id")), "media_id", "left_semi"), least_votes, most_errors), "found")
+    found = common.staged(_align_all(first, first.join(asked.select(F.col("kind_id").alias("media_id")), "media_id", "left_semi"), least_votes, most_errors), "found")
     parts = least_members(found.select(F.col("media_id").alias("a"), F.col("query_id").alias("b"))).withColumnRenamed("id", "kind_id")
     same = F.size(F.filter("seed", lambda x: x)) >= least_votes  # a fingerprint matches itself at offset 0
     out = all_.join(parts, "kind_id", "left").select("media_id", F.when(same, F.coalesce("component", "kind_id")).otherwise(F.col("media_id")).alias("class_id"))
